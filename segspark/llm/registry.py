@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from .packing import op8_packing
+from .sharding import op9_sharding
 from .simhash import op1_simhash
 
 QUERIES = {
     "op1_simhash": op1_simhash,
+    "op8_packing": op8_packing,
+    "op9_sharding": op9_sharding,
 }
 
 ORACLE_SQL: dict[str, str] = {}
