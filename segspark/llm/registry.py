@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .decontamination import op10_decontamination
 from .packing import op8_packing
 from .sharding import op9_sharding
 from .simhash import op1_simhash
@@ -10,6 +11,7 @@ QUERIES = {
     "op1_simhash": op1_simhash,
     "op8_packing": op8_packing,
     "op9_sharding": op9_sharding,
+    "op10_decontamination": op10_decontamination,
 }
 
 ORACLE_SQL: dict[str, str] = {}
