@@ -4,11 +4,13 @@ from __future__ import annotations
 
 from .decontamination import op10_decontamination
 from .packing import op8_packing
+from .quality import op5_quality
 from .sharding import op9_sharding
 from .simhash import op1_simhash
 
 QUERIES = {
     "op1_simhash": op1_simhash,
+    "op5_quality": op5_quality,
     "op8_packing": op8_packing,
     "op9_sharding": op9_sharding,
     "op10_decontamination": op10_decontamination,
