@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from .decontamination import op10_decontamination
+from .linededup import op3_linededup
 from .packing import op8_packing
 from .quality import op5_quality
 from .sharding import op9_sharding
@@ -10,6 +11,7 @@ from .simhash import op1_simhash
 
 QUERIES = {
     "op1_simhash": op1_simhash,
+    "op3_linededup": op3_linededup,
     "op5_quality": op5_quality,
     "op8_packing": op8_packing,
     "op9_sharding": op9_sharding,
