@@ -19,6 +19,7 @@ through the filter and ignored by the scores.
 
 from __future__ import annotations
 
+import json
 import re
 
 import numpy as np
@@ -89,20 +90,6 @@ def best_cut(good: np.ndarray, bad: np.ndarray) -> float:
     return float(cuts[np.argmax(2 * kept + gone)])
 
 
-class Model:
-    """What scoring needs: the telling buckets, sorted, their weights, and the cut."""
-
-    def __init__(self, keys: np.ndarray, weight: np.ndarray, cut: float, bits: int):
-        self.keys, self.weight, self.cut, self.bits = keys, weight, cut, bits
-
-    def found(self, buckets: np.ndarray) -> np.ndarray:
-        if not len(self.keys):
-            return np.empty(0, np.int64)
-        at = np.searchsorted(self.keys, buckets)
-        at[at == len(self.keys)] = 0
-        return at[self.keys[at] == buckets]
-
-
 def labelled_sample(labels: DataFrame, max_labelled: int) -> tuple[list[int], list[int]]:
     """Ids of good and of bad labelled documents, at most ``max_labelled`` of both together."""
     rows = (
@@ -150,12 +137,36 @@ def _labelled_counts(docs: DataFrame, shared, bits: int) -> DataFrame:
     return rows.groupBy("bucket").agg(F.sum("good").alias("good"), F.sum("bad").alias("bad"))
 
 
-def fit(docs: DataFrame, labels: DataFrame, bits: int = BITS, max_labelled: int = MAX_LABELLED, id_col: str = "doc_id", text_col: str = "text", sigmas: float = SIGMAS) -> Model | None:
-    """Null if the labelled documents are all of one kind."""
+def _telling_hits(docs: DataFrame, keys: np.ndarray, bits: int) -> DataFrame:
+    """(id, mark, hits) of every row: which of the telling buckets its text has; ``mark`` is a hash of the text."""
+    sent = docs.sparkSession.sparkContext.broadcast(keys)
+
+    def run(batches):
+        keys, hasher = sent.value, Hasher(bits)
+        for batch in batches:
+            marks, hits = [], []
+            for text in batch.column(1):
+                t = text.as_py()
+                b = hasher.buckets(t)
+                at = np.searchsorted(keys, b)
+                at[at == len(keys)] = 0
+                hits.append(at[keys[at] == b] if len(keys) else at[:0])
+                marks.append(xxhash.xxh64_intdigest(t or "") - (1 << 63))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(marks, pa.int64()), pa.array(hits, pa.list_(pa.int32()))], ["id", "mark", "hits"])
+
+    return docs.mapInArrow(run, "id long, mark long, hits array<int>")
+
+
+def _log_weight(weight: np.ndarray):
+    table = F.from_json(F.lit(json.dumps([round(float(w), 9) for w in weight])), "array<double>")  # a constant to the optimizer
+    return F.aggregate("hits", F.lit(0.0), lambda total, i: total + F.get(table, i))
+
+
+def scored(docs: DataFrame, labels: DataFrame, bits: int = BITS, max_labelled: int = MAX_LABELLED, sigmas: float = SIGMAS, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, float] | None:
+    """(id, mark, log_weight) of every row, and the cut; null if the labelled documents are all of one kind."""
     spark, narrow = docs.sparkSession, _narrow(docs, id_col, text_col)
     ids = labelled_sample(labels, max_labelled)
-    shared = spark.sparkContext.broadcast(ids)
-    counts = stored(_labelled_counts(narrow, shared, bits), "labelled")
+    counts = stored(_labelled_counts(narrow, spark.sparkContext.broadcast(ids), bits), "labelled")
     total = counts.where("bucket = -1").first()
     if total is None or not total["good"] or not total["bad"]:
         return None
@@ -164,57 +175,21 @@ def fit(docs: DataFrame, labels: DataFrame, bits: int = BITS, max_labelled: int
     seen = F.col("good") + F.col("bad")
     apart = F.abs(F.col("good") - seen * share) >= sigmas * F.sqrt(seen * (share * (1 - share)) + 0.25)
     telling = counts.where(apart & (F.col("bucket") >= 0)).orderBy("bucket").toPandas()  # few of the features of at most max_labelled documents
-    model = Model(telling.bucket.to_numpy(np.int64), np.zeros(len(telling)), 0.0, bits)
-    sent = spark.sparkContext.broadcast(model)
-
-    def raw_counts(batches):
-        model, hasher = sent.value, Hasher(bits)
-        raw, docs_seen = np.zeros(len(model.keys) + 1, np.int64), 0
-        for batch in batches:
-            for text in batch.column(0):
-                docs_seen += 1
-                raw[model.found(hasher.buckets(text.as_py()))] += 1
-        some = np.nonzero(raw)[0]
-        yield pa.RecordBatch.from_arrays([pa.array(np.append(some, -1)), pa.array(np.append(raw[some], docs_seen))], ["at", "n"])
-
+    hits = stored(_telling_hits(narrow, telling.bucket.to_numpy(np.int64), bits), "hits")
     raw = np.zeros(len(telling))
-    n_raw = 0
-    for r in narrow.select("text").mapInArrow(raw_counts, "at long, n long").groupBy("at").agg(F.sum("n").alias("n")).collect():
-        if r["at"] < 0:
-            n_raw = r["n"]
-        else:
-            raw[r["at"]] = r["n"]
-    model = Model(model.keys, log_ratios(telling.good.to_numpy(float), raw, n_good, n_raw, share), 0.0, bits)
-    known = score(narrow, model, "id", "text", only=shared).toPandas()  # the labelled sample
-    good = known.id.isin(ids[0])
-    model.cut = best_cut(known.log_weight[good].to_numpy(), known.log_weight[~good].to_numpy())
-    return model
-
-
-def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", only=None) -> DataFrame:
-    """(id, mark, log_weight); ``mark`` is a hash of the text. ``only``: a broadcast of id lists to which scoring is confined."""
-    sent = docs.sparkSession.sparkContext.broadcast(model)
-
-    def run(batches):
-        model = sent.value
-        hasher, chosen = Hasher(model.bits), None if only is None else {i for x in only.value for i in x}
-        for batch in batches:
-            ids, marks, weights = [], [], []
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1)):
-                if chosen is None or doc in chosen:
-                    t = text.as_py()
-                    ids.append(doc)
-                    marks.append(xxhash.xxh64_intdigest(t or "") - (1 << 63))
-                    weights.append(float(model.weight[model.found(hasher.buckets(t))].sum()))
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(marks, pa.int64()), pa.array(weights, pa.float64())], ["id", "mark", "log_weight"])
-
-    return _narrow(docs, id_col, text_col).mapInArrow(run, "id long, mark long, log_weight double")
+    for r in hits.select(F.explode("hits").alias("at")).groupBy("at").count().collect():
+        raw[r["at"]] = r["count"]
+    weight = log_ratios(telling.good.to_numpy(float), raw, n_good, hits.count(), share)
+    out = hits.select("id", "mark", _log_weight(weight).alias("log_weight"))
+    labelled = spark.createDataFrame([(i, True) for i in ids[0]] + [(i, False) for i in ids[1]], "id long, good boolean")
+    known = out.join(F.broadcast(labelled), "id").select("good", "log_weight").toPandas()  # rows of at most max_labelled ids
+    return out, best_cut(known.log_weight[known.good].to_numpy(), known.log_weight[~known.good].to_numpy())
 
 
-def gumbel(scored: DataFrame, seed: int = 7) -> DataFrame:
-    """``scored`` with ``key``: log weight plus Gumbel noise."""
+def gumbel(weighed: DataFrame, seed: int = 7) -> DataFrame:
+    """``weighed`` with ``key``: log weight plus Gumbel noise."""
     uniform = (F.pmod(F.xxhash64("id", "mark", F.lit(seed)), F.lit(1 << 52)).cast("double") + 0.5) / float(1 << 52)
-    return scored.withColumn("key", F.col("log_weight") - F.log(-F.log(uniform)))
+    return weighed.withColumn("key", F.col("log_weight") - F.log(-F.log(uniform)))
 
 
 def kth_largest(keyed: DataFrame, k: int) -> float | None:
@@ -237,12 +212,12 @@ def kth_largest(keyed: DataFrame, k: int) -> float | None:
 
 def resample(docs: DataFrame, labels: DataFrame, bits: int = BITS, max_labelled: int = MAX_LABELLED, seed: int = 7, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, mark, log_weight, key, kept) of every row of ``docs``."""
-    model = fit(docs, labels, bits, max_labelled, id_col, text_col)
-    if model is None:
+    found = scored(docs, labels, bits, max_labelled, id_col=id_col, text_col=text_col)
+    if found is None:
         plain = F.lit(0.0)
         return docs.select(F.col(id_col).cast("long").alias("id"), F.lit(0).cast("long").alias("mark"), plain.alias("log_weight"), plain.alias("key"), F.lit(True).alias("kept"))
-    keyed = stored(gumbel(score(docs, model, id_col, text_col), seed), "keyed")
-    wanted = keyed.where(F.col("log_weight") >= model.cut).count()
+    keyed = stored(gumbel(found[0], seed), "keyed")
+    wanted = keyed.where(F.col("log_weight") >= found[1]).count()
     least = kth_largest(keyed, wanted)
     return keyed.withColumn("kept", F.col("key") >= F.lit(least) if least is not None else F.lit(False))
 
