@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from corpus_pipeline import run as pipeline
+
 from .ann import op4_ann
 from .chat import OP2_SQL, op2_chat
 from .decontamination import op10_decontamination
@@ -14,6 +16,7 @@ from .urlfilter import op7_urlfilter
 from .warc import op6_warc
 
 QUERIES = {
+    "pipeline": pipeline,
     "op1_simhash": op1_simhash,
     "op2_chat": op2_chat,
     "op3_linededup": op3_linededup,

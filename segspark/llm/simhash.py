@@ -85,16 +85,17 @@ def _signed(m: int) -> int:
     return m - (1 << 64) if m >> 63 else m
 
 
-def choose_blocks(rows: int, distance: int, candidates: int = 64) -> int:
-    """The fewest blocks for which a fingerprint is expected to meet at most ``candidates`` others by chance; every choice is exact.
+def choose_blocks(rows: int, distance: int, pair_cost: float = 0.05) -> int:
+    """The number of blocks with the least expected work; every choice is exact.
 
-    A two-bit segment of random bits has collision probability 3/8.
+    Work is one unit for each cell of a fingerprint and ``pair_cost`` for each other fingerprint met there by chance. A
+    two-bit segment of random bits has collision probability 3/8.
     """
-    for blocks in range(distance + 1, SEGMENTS // 2):
-        cell = (3 / 8) ** (SEGMENTS * (blocks - distance) / blocks)
-        if comb(blocks, distance) * rows * cell <= candidates:
-            return blocks
-    return SEGMENTS // 2
+
+    def work(blocks: int) -> float:
+        return comb(blocks, distance) * (1 + pair_cost * rows * (3 / 8) ** (SEGMENTS * (blocks - distance) / blocks))
+
+    return min(range(distance + 1, SEGMENTS // 2 + 1), key=work)
 
 
 def links(classes: DataFrame, rows: int, distance: int = 4, blocks: int | None = None) -> DataFrame:
@@ -138,10 +139,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return fps.join(named, F.col("fp") == F.col("cfp"), "left").select("id", "fp", "component")
 
 
-def keep_representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, distance: int = 4) -> DataFrame:
-    """The rows of ``docs`` whose id is the smallest of its group of near-duplicates; of rows that share that id, each stays."""
-    kept = near_duplicates(docs, id_col, text_col, shingle, distance).where("id = component").select(F.col("id").alias("__kept")).distinct()
-    return docs.join(kept, F.col(id_col) == F.col("__kept"), "left_semi")
+def keep_representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 4, distance: int = 4) -> DataFrame:
+    """The rows of ``docs`` whose id is the smallest of its group of near-duplicates; rows with a null id stay."""
+    gone = near_duplicates(docs, id_col, text_col, shingle, distance).where("id <> component").select(F.col("id").alias("__gone")).distinct()
+    return docs.join(gone, F.col(id_col) == F.col("__gone"), "left_anti")
 
 
 def op1_simhash(spark, sf_dir: str) -> DataFrame:
