@@ -451,10 +451,10 @@ def _(spark, d):
 _ORDER = "row_number() OVER (PARTITION BY face_id ORDER BY side)"
 
 
-@query("q_ring_arrays", _FACE + f", ln AS ({PARCEL}), hs AS (SELECT left_id AS face_id, 2*line_id AS side FROM face UNION ALL SELECT right_id, 2*line_id + 1 FROM face) SELECT face_id, CAST(list_sort(list(side)) AS BIGINT[])[1:3] AS least_sides, count(*) AS n FROM hs GROUP BY face_id")
+@query("q_ring_arrays", _FACE + f", ln AS ({PARCEL}), hs AS (SELECT left_id AS face_id, 2*line_id AS side FROM face UNION ALL SELECT right_id, 2*line_id + 1 FROM face) SELECT face_id, array_to_string(list_sort(list(side))[1:3], ',') AS least_sides, count(*) AS n FROM hs GROUP BY face_id")
 def _(spark, d):
     sides = P.face_sides(parcel(spark, d), assignment(spark, d)).groupBy("face_id").agg(F.array_sort(F.collect_list("side")).alias("all"), F.count("*").alias("n"))
-    return sides.select("face_id", F.slice("all", 1, 3).alias("least_sides"), "n")
+    return sides.select("face_id", F.array_join(F.slice("all", 1, 3).cast("array<string>"), ",").alias("least_sides"), "n")
 
 
 @query("q_face_rings", _FACE + " SELECT face_id, CAST(n - 1 AS BIGINT) AS last_position FROM (SELECT face_id, count(*) AS n FROM (SELECT left_id AS face_id FROM face UNION ALL SELECT right_id FROM face) GROUP BY face_id)")
@@ -550,7 +550,6 @@ def _(spark, d):
     return J.reconcile(t.entries, near.select(F.col("t_line_id").alias("line_id"), F.col("t_leaf").alias("leaf")))
 
 
-_ERR, _BUY = f"(SELECT * FROM ({TRAIL}) WHERE theme = 'error' AND line_id % 4 < 2)", f"(SELECT * FROM ({TRAIL}) WHERE theme = 'purchase' AND line_id % 4 < 2)"
 _ERR, _BUY = f"(SELECT * FROM ({TRAIL}) WHERE theme = 'error')", f"(SELECT * FROM ({TRAIL}) WHERE theme = 'purchase')"
 
 
