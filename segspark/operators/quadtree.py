@@ -19,6 +19,7 @@ from ..model import LINE, MAX_LEVEL, require_schema
 from ..plans.scratch import stored
 
 BLOCK = ["level", "bx", "by"]
+BROADCAST_BLOCKS = 1_000_000
 
 
 @dataclass
@@ -50,7 +51,27 @@ def children(rows: DataFrame, split: str = "four_way") -> DataFrame:
     return quarters.where(geom.line_in_box(geom.line(), geom.block_box(F.col("level"), F.col("bx"), F.col("by"))))
 
 
-def build_quadtree(lines: DataFrame, b: int = 8, max_level: int = MAX_LEVEL, step: int = 3, split: str = "four_way") -> QuadIndex:
+def descend(live: DataFrame, at: int, steps: int, split: str) -> DataFrame:
+    """Lines with the blocks that they meet on each of the ``steps`` levels below ``at``, in one narrow pass."""
+    if split == "two_stage":
+        layers = [live]
+        for _ in range(steps):
+            layers.append(children(layers[-1], split))
+        return reduce(DataFrame.unionByName, layers[1:])
+    rows = live
+    for level in range(at, at + steps):
+        kids = [
+            F.when((F.col("level") == level) & geom.line_in_box(geom.line(), geom.block_box(F.lit(level + 1), 2 * F.col("bx") + i, 2 * F.col("by") + j)), F.struct(F.lit(level + 1).alias("l"), (2 * F.col("bx") + i).alias("x"), (2 * F.col("by") + j).alias("y")))
+            for i in (0, 1)
+            for j in (0, 1)
+        ]
+        own = [] if level == at else [F.struct(F.col("level").alias("l"), F.col("bx").alias("x"), F.col("by").alias("y"))]
+        # Compacting before the explode keeps the tests from being pushed down and evaluated once more.
+        rows = rows.withColumn("c", F.explode(F.array_compact(F.array(*own, *kids)))).withColumns({"level": F.col("c.l"), "bx": F.col("c.x"), "by": F.col("c.y")}).drop("c")
+    return rows
+
+
+def build_quadtree(lines: DataFrame, b: int = 8, max_level: int = MAX_LEVEL, step: int = 2, split: str = "four_way") -> QuadIndex:
     """``step`` 1 is the level-synchronous build; a larger step takes that many levels in one round."""
     if b < 1 or not 0 <= max_level <= MAX_LEVEL or step < 1:
         raise ValueError("b and step are 1 or more, max_level 0 to 14")
@@ -66,10 +87,7 @@ def build_quadtree(lines: DataFrame, b: int = 8, max_level: int = MAX_LEVEL, ste
         done, rounds, at = [], 0, 0
         while True:
             ahead = min(step, max_level - at)
-            layers = [live]
-            for _ in range(ahead):
-                layers.append(children(layers[-1], split))
-            rows = reduce(DataFrame.unionByName, layers[1:])
+            rows = stored(descend(live, at, ahead, split), f"descended{rounds}")
             counts = rows.groupBy(*BLOCK).agg(F.count("*").alias("n"))
             parents = counts.select((F.col("level") + 1).alias("pl"), F.col("bx").alias("px"), F.col("by").alias("py"), F.col("n").alias("above"))
             over = counts.join(
@@ -78,8 +96,10 @@ def build_quadtree(lines: DataFrame, b: int = 8, max_level: int = MAX_LEVEL, ste
             over = over.where(F.col("above") > b)  # of the blocks looked at, those that are in the tree
             rounds, at = rounds + 1, at + ahead
             frozen = (F.col("n") <= b) | (F.col("level") == max_level)
-            keep = over.where(frozen | (F.col("level") == at))
-            found = stored(rows.join(keep.drop("above"), BLOCK), f"round{rounds}")
+            keep = stored(over.where(frozen | (F.col("level") == at)).drop("above"), f"blocks{rounds}")
+            if keep.count() <= BROADCAST_BLOCKS:  # else both sides are shuffled by block
+                keep = F.broadcast(keep)
+            found = stored(rows.join(keep, BLOCK), f"round{rounds}")
             done.append(found.where(frozen))
             if at == max_level:
                 break
