@@ -118,7 +118,7 @@ def edit_links(lines: DataFrame, texts: DataFrame, threshold: int) -> DataFrame:
         & (F.col("probe") | (F.col("a") < F.col("b")))
         & (F.bit_count(F.col("pa").bitwiseXOR(F.col("pb"))) <= 3 * threshold),
     )
-    pairs = stored(met.select("a", "b").distinct(), "candidates")
+    pairs = stored(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "candidates")
     wanted = pairs.select(F.col("a").alias("h")).union(pairs.select(F.col("b").alias("h"))).distinct()
     if pairs.count() <= BROADCAST_ROWS:
         wanted = F.broadcast(wanted)
