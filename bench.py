@@ -38,21 +38,17 @@ def main() -> None:
     small = os.path.join(os.path.dirname(folder), "sf0.01")  # 45 831 roads and 302 rails: the size of the published maps
     road, rail = line_map(spark, small, "road"), line_map(spark, small, "rail")
     road.count(), rail.count(), J.brute_pairs(rail, road.limit(1000), 0).count()
-    quads = {b: timed(f"build_quadtree_b{b}", lambda b=b: Q.build_quadtree(road, b)) for b in (8, 16, 25)}
-    source = Q.build_quadtree(rail, 25)
-    trees = {M: timed(f"build_rtree_M{M}", lambda M=M: RT.build_rtree(road, M)) for M in (25, 50)}
+    quad = timed("build_quadtree_b16", lambda: Q.build_quadtree(road, 16))
+    tree = timed("build_rtree_M25", lambda: RT.build_rtree(road, 25))
     rail_tree = RT.build_rtree(rail, 25)
-    for r in (0, 10, 50):
+    for r in (0, 50):
         timed(f"join_brute_r{r}", lambda r=r: J.brute_pairs(rail, road, r).select("target_id").distinct().count())
-        timed(f"join_quad_leaf_r{r}", lambda r=r: J.quad_leaf_pairs(rail, quads[16], r).select("target_id").distinct().count())
-        pairs = J.node_pairs_top_down(rail_tree, trees[25], r)[0]
-        timed(f"join_rtree_top_r{r}", lambda r=r, pairs=pairs: J.tree_pairs(rail_tree, trees[25], pairs, r).select("target_id").distinct().count())
-    timed("join_quad_ascend_r10", lambda: J.quad_ascend_pairs(source, quads[25], 10).select("target_id").distinct().count())
-    vec = line_map(spark, folder, "vec")
-    timed("build_rplus_M25_town", lambda: RP.build_rplus(vec, 25, 0.495, search="bounded"))
-    parcel = line_map(spark, folder, "parcel")
-    timed("polygonize_parcel", lambda: P.polygonize(parcel).count())
-    timed("polygonize_quadtree_parcel", lambda: P.polygonize_quadtree(parcel).count())
+        timed(f"join_quad_leaf_r{r}", lambda r=r: J.quad_leaf_pairs(rail, quad, r).select("target_id").distinct().count())
+        pairs = J.node_pairs_top_down(rail_tree, tree, r)[0]
+        timed(f"join_rtree_top_r{r}", lambda r=r, pairs=pairs: J.tree_pairs(rail_tree, tree, pairs, r).select("target_id").distinct().count())
+    timed("build_rplus_M50_small", lambda: RP.build_rplus(line_map(spark, small, "vec"), 50, 0.495, search="bounded"))
+    timed("polygonize_parcel", lambda: P.polygonize(line_map(spark, folder, "parcel")).count())
+    timed("polygonize_quadtree_small", lambda: P.polygonize_quadtree(line_map(spark, small, "parcel")).count())
     big, few = line_map(spark, folder, "road"), line_map(spark, folder, "rail")
     index = timed("build_quadtree_b16_big", lambda: Q.build_quadtree(big, 16))
     timed("join_quad_leaf_r10_big", lambda: J.quad_leaf_pairs(few, index, 10).select("target_id").distinct().count())
