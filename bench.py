@@ -46,7 +46,7 @@ def main() -> None:
         timed(f"join_quad_leaf_r{r}", lambda r=r: J.quad_leaf_pairs(rail, quad, r).select("target_id").distinct().count())
         pairs = J.node_pairs_top_down(rail_tree, tree, r)[0]
         timed(f"join_rtree_top_r{r}", lambda r=r, pairs=pairs: J.tree_pairs(rail_tree, tree, pairs, r).select("target_id").distinct().count())
-    timed("build_rplus_M50_small", lambda: RP.build_rplus(line_map(spark, small, "vec"), 50, 0.495, search="bounded"))
+    timed("build_rplus_quantile_M50_small", lambda: RP.build_rplus(line_map(spark, small, "vec"), 50, 0.495, search="quantile"))
     timed("polygonize_parcel", lambda: P.polygonize(line_map(spark, folder, "parcel")).count())
     timed("polygonize_quadtree_small", lambda: P.polygonize_quadtree(line_map(spark, small, "parcel")).count())
     big, few = line_map(spark, folder, "road"), line_map(spark, folder, "rail")
