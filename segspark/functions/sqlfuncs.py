@@ -5,13 +5,14 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, IntegerType, LongType, StructField, StructType
 
 from ..model import MAX_LEVEL
 
 _SPREAD = "(({0} & 1) | (({0} & 2) << 1) | (({0} & 4) << 2) | (({0} & 8) << 3) | (({0} & 16) << 4) | (({0} & 32) << 5) | (({0} & 64) << 6) | (({0} & 128) << 7) | (({0} & 256) << 8) | (({0} & 512) << 9) | (({0} & 1024) << 10) | (({0} & 2048) << 11) | (({0} & 4096) << 12) | (({0} & 8192) << 13))"
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def seg_dist(x1: pd.Series, y1: pd.Series, x2: pd.Series, y2: pd.Series, px: pd.Series, py: pd.Series) -> pd.Series:
     """Distance of a segment and a point."""
     dx, dy = x2 - x1, y2 - y1
@@ -19,13 +20,13 @@ def seg_dist(x1: pd.Series, y1: pd.Series, x2: pd.Series, y2: pd.Series, px: pd.
     return ((px - x1 - t * dx) ** 2 + (py - y1 - t * dy) ** 2) ** 0.5
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def bbox_area(x: pd.Series, y: pd.Series) -> float:
     """Area of the box of a group's points."""
     return float((x.max() - x.min()) * (y.max() - y.min())) if len(x) else 0.0
 
 
-@udtf(returnType="level int, bx long, by long")
+@udtf(returnType=StructType([StructField("level", IntegerType()), StructField("bx", LongType()), StructField("by", LongType())]))
 class QuadCover:
     """Blocks of a level that the closed box of a segment touches."""
 

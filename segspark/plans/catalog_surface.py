@@ -24,7 +24,10 @@ for _name, _sql in B.MAPS.items():
         return line_map(spark, d, name)
 
 
-_LEN2 = (F.col("x2") - F.col("x1")) * (F.col("x2") - F.col("x1")) + (F.col("y2") - F.col("y1")) * (F.col("y2") - F.col("y1"))
+def _len2():
+    return (F.col("x2") - F.col("x1")) * (F.col("x2") - F.col("x1")) + (F.col("y2") - F.col("y1")) * (F.col("y2") - F.col("y1"))
+
+
 _LEN2_SQL = "((x2-x1)*(x2-x1) + (y2-y1)*(y2-y1))"
 
 
@@ -106,7 +109,7 @@ def _(spark, d):
 
 @query("q_long_lines", f"SELECT line_id, {_LEN2_SQL} AS len2 FROM ({B.TRAIL}) WHERE {_LEN2_SQL} > 25000000")
 def _(spark, d):
-    return trail(spark, d).select("line_id", _LEN2.alias("len2")).where("len2 > 25000000")
+    return trail(spark, d).select("line_id", _len2().alias("len2")).where("len2 > 25000000")
 
 
 @query("q_case_quadrant", f"SELECT CASE WHEN x1 < 8192 AND y1 < 8192 THEN 'SW' WHEN x1 < 8192 THEN 'NW' WHEN y1 < 8192 THEN 'SE' ELSE 'NE' END AS quadrant, count(*) AS n FROM ({B.ROAD}) GROUP BY 1")
@@ -225,7 +228,7 @@ def _(spark, d):
 @query("q_moving_len", f"SELECT line_id, round(avg(CAST({_LEN2_SQL} AS DOUBLE)) OVER (PARTITION BY theme ORDER BY line_id ROWS BETWEEN 3 PRECEDING AND 3 FOLLOWING), 4) AS mean_len2 FROM ({B.TRAIL})")
 def _(spark, d):
     w = Window.partitionBy("theme").orderBy("line_id").rowsBetween(-3, 3)
-    return trail(spark, d).select("line_id", F.round(F.avg(_LEN2.cast("double")).over(w), 4).alias("mean_len2"))
+    return trail(spark, d).select("line_id", F.round(F.avg(_len2().cast("double")).over(w), 4).alias("mean_len2"))
 
 
 @query("q_range_frame_x", f"SELECT line_id, count(*) OVER (PARTITION BY y1 >> 9 ORDER BY x1 RANGE BETWEEN 100 PRECEDING AND 100 FOLLOWING) AS near FROM ({B.ROAD})")
@@ -295,7 +298,7 @@ def _(spark, d):
     a, b = F.col("x1"), F.col("y1")
     return road(spark, d).select(
         "line_id", F.abs(dx).alias("adx"), F.least("x1", "x2").alias("lo"), F.greatest("y1", "y2").alias("hi"), F.pmod(a - 8192, F.lit(360)).alias("m"), F.shiftright(a, 3).alias("r"), F.shiftleft(a, 2).alias("l"),
-        a.bitwiseAND(b).alias("a"), a.bitwiseOR(b).alias("o"), a.bitwiseXOR(b).alias("x"), F.round(F.sqrt(_LEN2.cast("double")), 6).alias("len"), F.round(F.atan2(dy.cast("double"), dx.cast("double")), 6).alias("ang"), F.signum(dx).cast("long").alias("sg"),
+        a.bitwiseAND(b).alias("a"), a.bitwiseOR(b).alias("o"), a.bitwiseXOR(b).alias("x"), F.round(F.sqrt(_len2().cast("double")), 6).alias("len"), F.round(F.atan2(dy.cast("double"), dx.cast("double")), 6).alias("ang"), F.signum(dx).cast("long").alias("sg"),
     )
 
 
