@@ -9,8 +9,8 @@ item on neighbouring diagonals into a passage, and aligns passage and item by Sm
 The test items are held by every task; ``block_bytes`` bounds their text, and larger test sets are searched in blocks, each
 over all documents.
 
-Cases: null and empty texts have no words and give no rows; items with fewer words than an n-gram are too short to tell
-and give none; items that repeat are each reported; an item that occurs many times in a document gives its best passage;
+Cases: null and empty texts have no words and give no rows; items with fewer words than an n-gram are found where all their words
+stand in a row, and items without words give none; texts of any length are read whole; items that repeat are each reported; an item that occurs many times in a document gives its best passage;
 repeated documents give repeated rows; null ids are carried; other columns are ignored.
 """
 
@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import fresh
+
 NGRAM = 3
 MIN_SCORE = 0.5
 RARE_SHARE = 1e-4
@@ -37,31 +39,39 @@ def words_of(text: str | None) -> list[str]:
 
 
 class SeedIndex:
-    """The n-grams of a block of test items, found in a document by array operations."""
+    """The n-grams of a block of test items, found in a document by array operations. All that it holds is plain data, so ``vars`` of it can be sent to workers."""
 
     def __init__(self, items: list[tuple[int, str]], n: int = NGRAM):
-        self.n, self.ids = n, [i for i, _ in items]
+        self.ids = [i for i, _ in items]
         texts = [words_of(t) for _, t in items]
         self.vocab = {w: k + 1 for k, w in enumerate(sorted({w for t in texts for w in t}))}
         self.base = len(self.vocab) + 1
         self.words = [np.array([self.vocab[w] for w in t], np.int64) for t in texts]
-        rows = []
-        for k, t in enumerate(self.words):
-            rows += [(g, k, q) for q, g in enumerate(self.grams(t).tolist())]
-        self.keys, self.which = np.unique(np.array([r[0] for r in rows], np.uint64), return_inverse=True)
-        self.where: list[list[tuple[int, int]]] = [[] for _ in self.keys]
-        for (_, k, q), g in zip(rows, self.which.tolist()):
-            self.where[g].append((k, q))
-        self.rare = np.ones(len(self.keys), bool)
-
-    def grams(self, ids: np.ndarray) -> np.ndarray:
-        m = len(ids) - self.n + 1
-        if m < 1:
-            return np.empty(0, np.uint64)
+        self.tables: list[tuple[int, np.ndarray, int]] = []  # length, sorted keys, number of the first key
+        self.where: list[list[tuple[int, int]]] = []
+        for size in range(1, n + 1):  # an item shorter than n is one n-gram by itself
+            rows = [(g, k, q) for k, t in enumerate(self.words) if min(n, len(t)) == size for q, g in enumerate(self.grams(t, size).tolist())]
+            if rows:
+                keys, which = np.unique(np.array([r[0] for r in rows], np.uint64), return_inverse=True)
+                self.tables.append((size, keys, len(self.where)))
+                places: list[list[tuple[int, int]]] = [[] for _ in keys]
+                for (_, k, q), g in zip(rows, which.tolist()):
+                    places[g].append((k, q))
+                self.where += places
+        self.rare = np.ones(len(self.where), bool)
+
+    @classmethod
+    def of(cls, held: dict) -> SeedIndex:
+        index = object.__new__(cls)
+        index.__dict__.update(held)
+        return index
+
+    def grams(self, ids: np.ndarray, size: int) -> np.ndarray:
+        m = max(0, len(ids) - size + 1)
         out = np.zeros(m, np.uint64)
-        for k in range(self.n):
+        for k in range(size):
             out = out * np.uint64(self.base) + ids[k : k + m].astype(np.uint64)
-            out ^= out >> np.uint64(29) if self.base ** self.n >= 1 << 63 else np.uint64(0)
+            out ^= out >> np.uint64(29) if self.base**size >= 1 << 63 else np.uint64(0)
         return out
 
     def encode(self, words: list[str]) -> np.ndarray:
@@ -70,27 +80,29 @@ class SeedIndex:
 
     def hits(self, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Positions in the document and n-gram numbers."""
-        m = len(ids) - self.n + 1
-        if m < 1 or not len(self.keys):
-            return np.empty(0, np.int64), np.empty(0, np.int64)
-        known = ids[:m] > 0
-        for k in range(1, self.n):
-            known &= ids[k : k + m] > 0
-        at = np.nonzero(known)[0]
-        if not len(at):
-            return at, at
-        found = np.zeros(len(at), np.uint64)
-        for k in range(self.n):
-            found = found * np.uint64(self.base) + ids[at + k].astype(np.uint64)
-            found ^= found >> np.uint64(29) if self.base ** self.n >= 1 << 63 else np.uint64(0)
-        g = np.searchsorted(self.keys, found)
-        g[g == len(self.keys)] = 0
-        ok = self.keys[g] == found
-        return at[ok], g[ok]
+        places, numbers = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+        for size, keys, first in self.tables:
+            m = len(ids) - size + 1
+            if m < 1:
+                continue
+            known = ids[:m] > 0
+            for k in range(1, size):
+                known &= ids[k : k + m] > 0
+            at = np.nonzero(known)[0]
+            found = np.zeros(len(at), np.uint64)
+            for k in range(size):
+                found = found * np.uint64(self.base) + ids[at + k].astype(np.uint64)
+                found ^= found >> np.uint64(29) if self.base**size >= 1 << 63 else np.uint64(0)
+            g = np.searchsorted(keys, found)
+            g[g == len(keys)] = 0
+            ok = keys[g] == found
+            places.append(at[ok])
+            numbers.append(g[ok] + first)
+        return np.concatenate(places), np.concatenate(numbers)
 
     def choose(self, seen_in: dict[int, int], docs: int, rare_share: float) -> None:
         """Marks as seeds each item's rarer half, and whatever is rare in the corpus."""
-        count = np.array([seen_in.get(g, 0) for g in range(len(self.keys))], np.int64)
+        count = np.array([seen_in.get(g, 0) for g in range(len(self.where))], np.int64)
         self.rare = count <= rare_share * docs
         own: list[set[int]] = [set() for _ in self.words]
         for g, places in enumerate(self.where):
@@ -174,13 +186,15 @@ def leaks(docs: DataFrame, benchmark: DataFrame, n: int = NGRAM, min_score: floa
     total, out = None, spark.createDataFrame([], SCHEMA)
     for block in _blocks(benchmark, item_id, item_text, block_bytes):
         index = SeedIndex(block, n)
-        if not len(index.keys):
+        if not index.where:
             continue
         total = docs.count() if total is None else total
-        shared = spark.sparkContext.broadcast(index)
+        # Plain data: what is broadcast is pickled by reference to classes, and workers need not have this package on their path.
+        shared = spark.sparkContext.broadcast(vars(index))
 
         def seen(batches, shared=shared):
-            index, count = shared.value, np.zeros(len(shared.value.keys), np.int64)
+            index = SeedIndex.of(shared.value)
+            count = np.zeros(len(index.where), np.int64)
             for batch in batches:
                 for text in batch.column(0):
                     _, g = index.hits(index.encode(words_of(text.as_py())))
@@ -191,10 +205,10 @@ def leaks(docs: DataFrame, benchmark: DataFrame, n: int = NGRAM, min_score: floa
 
         counted = docs.select("text").mapInArrow(seen, "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).collect()
         index.choose({r["gram"]: r["n"] for r in counted}, total, rare_share)
-        chosen = spark.sparkContext.broadcast(index)
+        chosen = spark.sparkContext.broadcast(vars(index))
 
         def score(batches, chosen=chosen):
-            index = chosen.value
+            index = SeedIndex.of(chosen.value)
             for batch in batches:
                 rows: list[tuple] = []
                 for doc, text in zip(batch.column(0).to_pylist(), batch.column(1)):
@@ -220,8 +234,9 @@ def leaks(docs: DataFrame, benchmark: DataFrame, n: int = NGRAM, min_score: floa
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
     """``docs`` without those that leak an item. Rows with a null id stay: nothing can name them."""
-    bad = leaks(docs, benchmark, id_col=id_col, text_col=text_col, **how).select(F.col("doc_id").alias("__leaky")).distinct()
-    return docs.join(bad, F.col(id_col) == F.col("__leaky"), "left_anti")
+    name = fresh("leaky")
+    bad = leaks(docs, benchmark, id_col=id_col, text_col=text_col, **how).select(F.col("doc_id").alias(name)).distinct()
+    return docs.join(bad, F.col(id_col) == F.col(name), "left_anti")
 
 
 def op10_decontamination(spark, sf_dir: str) -> DataFrame:
