@@ -1,30 +1,31 @@
 """Line deduplication by a segment-partition edit join, in DataFrame functions only.
 
-Lines of at least ``min_chars`` characters, outer blanks aside, are compared. A line is cut into ``threshold`` + 1 segments;
-of two lines within ``threshold`` edits, one segment of the shorter appears unchanged in the other, at a place that
+Lines of at least ``shortest`` characters, outer blanks aside, are compared: those of fewer than ``min_chars`` characters, of which one
+edit would change too large a part, must be equal; the others may differ by ``threshold`` edits. A longer line is cut into ``threshold`` + 1
+segments; of two lines within ``threshold`` edits, one segment of the shorter appears unchanged in the other, at a place that
 the difference of the lengths confines. So every line is indexed by its segments and length, and probes the
 lengths from its own down to ``threshold`` less with the few substrings that may match. Candidates whose words
 differ too much in parity to be within the threshold are dropped inside the join; the others are verified by a banded
 bit-parallel edit distance, one machine word per error level over the band of diagonals.
 
-Lines that are equal or linked through such pairs form a class. Its representative is the line of the smallest document
-id; only that line's first occurrence in that document stays.
+Lines that are equal or linked through such pairs form a class. Its first occurrence, by document id and then by line, stays;
+all others go. Equal lines are brought together first, so all further work is on distinct lines.
 
-Lines are told apart by a 64-bit hash of their text and their length; verification compares the texts themselves.
+Lines are told apart by a 64-bit hash of their text; verification compares the texts themselves.
 
-Cases: null and empty texts have no lines to compare and stay as they are; shorter lines always stay; null ids come after
-all others; rows that share id and text are one document and are treated alike; a document of which less than
-``keep_share`` of the characters stays may be dropped by the caller; an empty table gives no rows; other columns are carried.
+Cases: null and empty texts have no lines to compare and stay as they are; lines shorter than ``shortest`` always stay; lines of any
+length are compared whole; null ids come after all others; rows that share an id are one document, and where two of them have the
+class's first line at the same place, both keep it; an empty table gives no rows; other columns, whatever their names, are carried.
 """
 
 from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, stored
+from .common import components, fresh, stored
 
 MIN_CHARS = 20
 THRESHOLD = 1
@@ -32,12 +33,16 @@ BROADCAST_ROWS = 1_000_000
 LAST = (1 << 63) - 1
 
 
-def occurrences(docs: DataFrame, min_chars: int, id_col: str, text_col: str) -> DataFrame:
-    """(id, mark, line_no, line, size, h) of every line that is compared; ``mark`` is a hash of the whole text."""
+def occurrences(docs: DataFrame, shortest: int, id_col: str, text_col: str) -> DataFrame:
+    """(id, mark, line_no, line) of every line that is compared; ``mark`` is a hash of the whole text."""
     text = F.col(text_col).cast("string")
     lines = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(LAST)).alias("id"), F.xxhash64(text).alias("mark"), F.posexplode(F.split(text, "\n")).alias("line_no", "line"))
-    lines = lines.withColumn("line", F.trim("line")).withColumn("size", F.char_length("line")).where(F.col("size") >= min_chars)
-    return lines.withColumn("h", F.xxhash64("line"))
+    return lines.withColumn("line", F.trim("line")).where(F.char_length("line") >= shortest)
+
+
+def _place() -> Column:
+    """Document id and line as one number, so that their order is one aggregate of fixed width."""
+    return (F.col("id").cast("decimal(20,0)") * F.lit(1 << 32).cast("decimal(10,0)") + F.col("line_no").cast("decimal(10,0)")).cast("decimal(32,0)")
 
 
 def _cut(k: int, size: Column, parts: int) -> Column:
@@ -104,11 +109,12 @@ def banded_distance(longer: Column, shorter: Column, threshold: int) -> Column:
     return F.aggregate(F.sequence(F.lit(0), F.size(shorter) - 1), first, step, read)
 
 
-def edit_links(lines: DataFrame, texts: DataFrame, threshold: int) -> DataFrame:
-    """Pairs (a, b) of hashes of lines within ``threshold`` edits. ``lines``: one row per line with its keys; ``texts``: (h, line), repeats allowed."""
-    n_index, n_probe = len(index_keys(threshold)), len(probe_keys(threshold))
-    keys = [F.struct(F.col(f"k{i}").alias("key"), F.lit(i >= n_index).alias("probe")) for i in range(n_index + n_probe)]
-    rows = lines.select("h", "parity", F.explode(F.array(*keys)).alias("g")).select(F.col("g.key").alias("key"), F.col("g.probe").alias("probe"), "h", "parity")
+def edit_links(lines: DataFrame, threshold: int) -> DataFrame:
+    """Pairs (a, b) of hashes of lines within ``threshold`` edits. ``lines``: (h, line), each line once."""
+    sized = lines.withColumn("size", F.char_length("line"))
+    keys = [F.struct(k.alias("key"), F.lit(probe).alias("probe")) for probe, some in ((False, index_keys(threshold)), (True, probe_keys(threshold))) for k in some]
+    rows = sized.select("h", word_parity(F.col("line")).alias("parity"), F.array(*keys).alias("g")).select("h", "parity", F.explode("g").alias("g"))
+    rows = rows.select(F.col("g.key").alias("key"), F.col("g.probe").alias("probe"), "h", "parity")
     left = rows.where("not probe").select("key", F.col("h").alias("a"), F.col("parity").alias("pa"))
     right = rows.select(F.col("key").alias("key_b"), "probe", F.col("h").alias("b"), F.col("parity").alias("pb"))
     met = left.join(
@@ -122,8 +128,7 @@ def edit_links(lines: DataFrame, texts: DataFrame, threshold: int) -> DataFrame:
     wanted = pairs.select(F.col("a").alias("h")).union(pairs.select(F.col("b").alias("h"))).distinct()
     if pairs.count() <= BROADCAST_ROWS:
         wanted = F.broadcast(wanted)
-    held = stored(texts.join(wanted, "h", "left_semi").select("h", "line").distinct(), "texts")
-    chars = held.select("h", F.regexp_extract_all("line", F.lit("(?s)."), F.lit(0)).alias("c"))
+    chars = stored(lines.join(wanted, "h", "left_semi"), "texts").select("h", F.regexp_extract_all("line", F.lit("(?s)."), F.lit(0)).alias("c"))
     both = pairs.join(chars.select(F.col("h").alias("a"), F.col("c").alias("ca")), "a").join(chars.select(F.col("h").alias("b"), F.col("c").alias("cb")), "b")
     swap = F.size("ca") < F.size("cb")
     both = both.select("a", "b", F.when(swap, F.col("cb")).otherwise(F.col("ca")).alias("long"), F.when(swap, F.col("ca")).otherwise(F.col("cb")).alias("short"))
@@ -131,50 +136,48 @@ def edit_links(lines: DataFrame, texts: DataFrame, threshold: int) -> DataFrame:
     return both.where(banded_distance(F.col("long"), F.col("short"), threshold) <= threshold).select("a", "b")
 
 
-def line_classes(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int = MIN_CHARS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, mark, line_no, class_id, links, removed) of every compared line; ``class_id`` is the representative's hash, ``links`` counts the other lines within the threshold."""
-    if threshold < 0 or min_chars < 2 * (threshold + 1):
-        raise ValueError("threshold is 0 or more, min_chars at least twice threshold + 1")
-    occ = occurrences(docs, min_chars, id_col, text_col)
-    keys = [c.alias(f"k{i}") for i, c in enumerate(index_keys(threshold) + probe_keys(threshold))]
-    wide = occ.select("id", "h", "size", word_parity(F.col("line")).alias("parity"), *keys)
-    per = wide.groupBy("h", "size").agg(F.min("id").alias("first_id"), F.count("*").alias("n"), F.max("parity").alias("parity"), *[F.max(f"k{i}").alias(f"k{i}") for i in range(len(keys))])
+def line_classes(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int = MIN_CHARS, shortest: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, mark, line_no, class_id, links, removed) of every compared line; ``class_id`` is the hash of the class's first line, ``links`` counts the other lines within the threshold."""
+    if threshold < 0 or min_chars < 2 * (threshold + 1) or shortest < 1:
+        raise ValueError("threshold is 0 or more, min_chars at least twice threshold + 1, shortest 1 or more")
+    occ = occurrences(docs, shortest, id_col, text_col)
+    per = occ.groupBy("line").agg(F.min(_place()).alias("place"), F.count("*").alias("n")).select(F.xxhash64("line").alias("h"), "line", "place", "n")
     per = stored(per, "lines")
-    links = stored(edit_links(per, occ.select("h", "line"), threshold), "links")
+    links = stored(edit_links(per.where(F.char_length("line") >= min_chars).select("h", "line"), threshold), "links")
     degree = links.select(F.col("a").alias("h")).unionAll(links.select(F.col("b").alias("h"))).groupBy("h").agg(F.count("*").alias("links"))
-    classes = components(links, "a", "b").select(F.col("node").alias("h"), "component").join(degree, "h").join(per.select("h", "first_id"), "h")
-    rep = classes.groupBy("component").agg(F.min_by("h", F.struct("first_id", "h")).alias("class_id"))
-    near = stored(classes.join(rep, "component").select("h", "class_id", "links"), "classes")
-    fate = per.select("h", "first_id", "n").join(near, "h", "left").where("n > 1 or class_id is not null")
-    fate = fate.select("h", F.coalesce("class_id", "h").alias("class_id"), F.coalesce("links", F.lit(0)).cast("long").alias("links"), F.when(F.coalesce("class_id", "h") == F.col("h"), F.col("first_id")).alias("keep_id"))
-    first = F.min("line_no").over(Window.partitionBy("id", "mark", "h"))
-    told = occ.select("id", "mark", "line_no", "h").join(fate, "h", "left")
-    alone = told.where("class_id is null").select("id", "mark", "line_no", F.col("h").alias("class_id"), F.lit(0).cast("long").alias("links"), F.lit(False).alias("removed"))
-    shared = told.where("class_id is not null").withColumn("first", F.when(F.col("id") == F.col("keep_id"), F.col("line_no")))
-    kept = shared.where("first is not null").withColumn("first", first).select("id", "mark", "line_no", "class_id", "links", (F.col("line_no") > F.col("first")).alias("removed"))
-    gone = shared.where("first is null").select("id", "mark", "line_no", "class_id", "links", F.lit(True).alias("removed"))
-    return alone.unionAll(kept).unionAll(gone)
-
-
-def drop_lines(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int = MIN_CHARS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` without the removed lines, and ``removed_lines``, how many went."""
-    gone = line_classes(docs, threshold, min_chars, id_col, text_col).where("removed").select("id", "mark", "line_no").distinct()
+    classes = components(links, "a", "b").select(F.col("node").alias("h"), "component").join(degree, "h").join(per.select("h", "place"), "h")
+    first = classes.groupBy("component").agg(F.min("place").alias("keep"), F.min_by("h", "place").alias("class_id"))
+    near = stored(classes.join(first, "component").select("h", "class_id", "keep", "links"), "classes")
+    fate = per.select("h", "place", "n").join(near, "h", "left").where("n > 1 or class_id is not null")
+    fate = fate.select("h", F.coalesce("class_id", "h").alias("class_id"), F.coalesce("links", F.lit(0)).cast("long").alias("links"), F.coalesce("keep", "place").alias("keep"))
+    told = occ.select("id", "mark", "line_no", F.xxhash64("line").alias("h"), _place().alias("place")).join(fate, "h", "left")
+    return told.select(
+        "id", "mark", "line_no", F.coalesce("class_id", "h").alias("class_id"), F.coalesce("links", F.lit(0)).cast("long").alias("links"),
+        F.coalesce(F.col("place") != F.col("keep"), F.lit(False)).alias("removed"),
+    )
+
+
+def drop_lines(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int = MIN_CHARS, shortest: int = 1, id_col: str = "doc_id", text_col: str = "text", count_col: str | None = None) -> DataFrame:
+    """``docs`` without the removed lines; ``count_col``, if given, names a further column that says how many went."""
+    gone = line_classes(docs, threshold, min_chars, shortest, id_col, text_col).where("removed").select("id", "mark", "line_no").distinct()
     block = gone.groupBy("id", "mark", F.floor(F.col("line_no") / 64).cast("int").alias("block")).agg(
         F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod("line_no", F.lit(64)).cast("int"))).alias("bits"), F.count("*").alias("n")
     )
-    masks = block.groupBy("id", "mark").agg(F.map_from_entries(F.collect_list(F.struct("block", "bits"))).alias("m"), F.max("block").alias("last"), F.sum("n").alias("removed_lines"))
-    masks = masks.select(F.col("id").alias("__id"), F.col("mark").alias("__mark"), F.transform(F.sequence(F.lit(0), F.col("last")), lambda b: F.coalesce(F.element_at(F.col("m"), b), F.lit(0).cast("long"))).alias("__bits"), "removed_lines")
+    masks = block.groupBy("id", "mark").agg(F.map_from_entries(F.collect_list(F.struct("block", "bits"))).alias("m"), F.max("block").alias("last"), F.sum("n").alias("n"))
+    bits, n, own_id, own_mark, its_id, its_mark = map(fresh, ("bits", "n", "id", "mark", "own_id", "own_mark"))
+    filled = F.transform(F.sequence(F.lit(0), F.col("last")), lambda b: F.coalesce(F.element_at(F.col("m"), b), F.lit(0).cast("long")))
+    masks = masks.select(F.col("id").alias(its_id), F.col("mark").alias(its_mark), filled.alias(bits), F.col("n").alias(n))
     text = F.col(text_col).cast("string")
-    keyed = docs.withColumns({"__row_id": F.coalesce(F.col(id_col).cast("long"), F.lit(LAST)), "__row_mark": F.xxhash64(text)})
-    met = keyed.join(masks, (F.col("__row_id") == F.col("__id")) & (F.col("__row_mark") == F.col("__mark")), "left")
+    keyed = docs.withColumns({own_id: F.coalesce(F.col(id_col).cast("long"), F.lit(LAST)), own_mark: F.xxhash64(text)})
+    met = keyed.join(masks, (F.col(own_id) == F.col(its_id)) & (F.col(own_mark) == F.col(its_mark)), "left")
 
     def stays(_: Column, i: Column) -> Column:
-        bits = F.coalesce(F.get(F.col("__bits"), F.floor(i / 64).cast("int")), F.lit(0).cast("long"))
-        return bits.bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(i, F.lit(64)))) == 0
+        held = F.coalesce(F.get(F.col(bits), F.floor(i / 64).cast("int")), F.lit(0).cast("long"))
+        return held.bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(i, F.lit(64)))) == 0
 
     cut = F.array_join(F.filter(F.split(text, "\n"), stays), "\n")
-    met = met.withColumn(text_col, F.when(F.col("__bits").isNull(), F.col(text_col)).otherwise(cut))
-    return met.select(*[F.col(c) for c in docs.columns], F.coalesce("removed_lines", F.lit(0)).cast("long").alias("__removed_lines"))
+    met = met.withColumn(text_col, F.when(F.col(bits).isNull(), F.col(text_col)).otherwise(cut))
+    return met.select(*[F.col(c) for c in docs.columns], *([F.coalesce(n, F.lit(0)).cast("long").alias(count_col)] if count_col else []))
 
 
 def op3_linededup(spark, sf_dir: str) -> DataFrame:
