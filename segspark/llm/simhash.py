@@ -4,18 +4,24 @@ A 64-bit fingerprint is mapped to the bit counts of its 32 two-bit segments. The
 vectors never exceeds the Hamming distance of the fingerprints, so a range join of the vectors with radius ``d``
 loses no pair. The vectors lie on a small integer grid; cut into ``blocks`` coordinate blocks, two vectors within
 ``d`` agree exactly in at least ``blocks - d`` of them, so every projection onto that many blocks is a grid
-whose cells are join keys. Candidates of a cell are tested by Manhattan distance and then by the Hamming
-distance itself, inside the join condition, and only at the first projection they share.
-
-Cases: a null text counts as empty; a text without words has fingerprint zero and links like any other; a row with
-a null id keeps its fingerprint and gets the component of its fingerprint's other rows (null if there are none);
-repeated rows give repeated result rows; other columns, whatever their names, are ignored.
+whose cells are join keys. Pairs that meet in a cell are first tested by the Manhattan distance of their vectors
+(``grid_pairs``), each at the first projection they share only, and what is left by the Hamming distance (``links``).
+
+``keep_representatives`` works at a shingle similarity instead, where fingerprints differ in too many bits for an exact range join:
+fingerprints of 256 bits, cells of random one-bit segments whose number follows the rows, in each cell a link to one random
+member, and the same two distances as tests. A pair at the similarity asked for is missed with a chance of about
+one in ten, more similar ones far less often; rows and links grow in proportion to the documents, whatever the size of a group.
+
+Cases: a null text counts as empty; a text without words has fingerprint zero and links like any other; texts of any
+length are read whole; a row with a null id keeps its fingerprint and gets the component of its fingerprint's other rows
+(null if there are none); repeated rows give repeated result rows; other columns, whatever their names, are ignored,
+or carried where rows are filtered; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
 from itertools import combinations
-from math import comb
+from math import acos, ceil, comb, log, log2, pi, sqrt
 
 import numpy as np
 import pyarrow as pa
@@ -23,34 +29,49 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, stored
+from .common import components, fresh, stored
 
 SEED = 42
 LOW = 0x5555555555555555
 SEGMENTS = 32
+LANES = 4
 
 
-def fingerprint(text: str | None, shingle: int) -> int:
-    """SimHash of the ASCII-lower-cased words of ``text``, as a signed 64-bit integer."""
+def _votes(text: str | None, shingle: int, lanes: int) -> tuple[np.ndarray, int]:
+    """Of every bit, how many shingles set it; and the number of shingles. The first 64 bits of a shingle are its hash, further ones a mix of it."""
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    n = len(words)
+    n, counts = len(words), np.zeros(64 * lanes, np.int64)
     if not n:
-        return 0
-    if n <= shingle:
-        value = xxhash.xxh64_intdigest(b" ".join(words), SEED)
-        return value - (1 << 64) if value >> 63 else value
+        return counts, 0
     joined = b" ".join(words)
     ends = np.cumsum(np.fromiter(map(len, words), np.int64, n) + 1) - 1
-    starts = np.concatenate(([0], ends[:-1] + 1))[: n - shingle + 1]
-    ends = ends[shingle - 1 :]
+    starts = np.concatenate(([0], ends[:-1] + 1))[: max(1, n - shingle + 1)]
+    ends = ends[min(shingle, n) - 1 :]
     total = len(starts)
-    counts = np.zeros(64, np.int64)
     one = xxhash.xxh64_digest
-    for at in range(0, total, 1 << 16):
-        raw = b"".join([one(joined[s:e], SEED) for s, e in zip(starts[at : at + (1 << 16)].tolist(), ends[at : at + (1 << 16)].tolist())])
-        bits = np.unpackbits(np.frombuffer(raw, np.uint8).reshape(-1, 8), axis=1)
+    for at in range(0, total, 1 << 14):
+        raw = b"".join([one(joined[s:e], SEED) for s, e in zip(starts[at : at + (1 << 14)].tolist(), ends[at : at + (1 << 14)].tolist())])
+        rows = np.frombuffer(raw, np.uint8).reshape(-1, 8)
+        if lanes > 1:
+            own = rows.view(">u8").astype(np.uint64)
+            rows = np.hstack([rows, *[_mixed(own, k).astype(">u8").view(np.uint8).reshape(-1, 8) for k in range(1, lanes)]])
+        bits = np.unpackbits(rows, axis=1)
         for lo in range(0, len(bits), 255):
             counts += bits[lo : lo + 255].sum(axis=0, dtype=np.uint8)
+    return counts, total
+
+
+def _mixed(h: np.ndarray, lane: int) -> np.ndarray:
+    """A further 64 bits of a hash: a multiplicative finalizer (its multipliers are fixed values of public generators)."""
+    z = h + np.uint64(lane * 0x9E3779B97F4A7C15 & (1 << 64) - 1)
+    z = (z ^ (z >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    z = (z ^ (z >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return z ^ (z >> np.uint64(31))
+
+
+def fingerprint(text: str | None, shingle: int) -> int:
+    """SimHash of the ASCII-lower-cased words of ``text``, as a signed 64-bit integer."""
+    counts, total = _votes(text, shingle, 1)
     return int.from_bytes(np.packbits(counts * 2 > total).tobytes(), "big", signed=True)
 
 
@@ -98,8 +119,8 @@ def choose_blocks(rows: int, distance: int, pair_cost: float = 0.05) -> int:
     return min(range(distance + 1, SEGMENTS // 2 + 1), key=work)
 
 
-def links(classes: DataFrame, rows: int, distance: int = 4, blocks: int | None = None) -> DataFrame:
-    """Pairs (a, b) of ``rep`` of all fingerprints of ``classes`` (fp unique, rep) at ``distance`` or fewer differing bits."""
+def grid_pairs(classes: DataFrame, rows: int, distance: int = 4, blocks: int | None = None) -> DataFrame:
+    """Pairs (a, b, fa, fb) of all ``classes`` (fp unique, rep) whose vectors of bit counts lie within Manhattan ``distance``, each once: the range join."""
     blocks = blocks or choose_blocks(rows, distance)
     masks = _block_masks(blocks)
     picks = [sum(1 << i for i in c) for c in combinations(range(blocks), blocks - distance)]
@@ -119,12 +140,17 @@ def links(classes: DataFrame, rows: int, distance: int = 4, blocks: int | None =
         right.alias("r"),
         (F.col("l.cell") == F.col("r.cell"))
         & (F.col("fa") < F.col("fb"))
-        & (F.bit_count(F.col("fa").bitwiseXOR(F.col("fb"))) <= distance)
         & (F.bit_count(apart) <= distance)
         & (F.col("pa") == F.col("pb"))
         & (agree.bitwiseAND(upto) == F.col("pa")),
     )
-    return met.select("a", "b")
+    return met.select("a", "b", "fa", "fb")
+
+
+def links(classes: DataFrame, rows: int, distance: int = 4, blocks: int | None = None) -> DataFrame:
+    """Pairs (a, b) of ``rep`` of all fingerprints of ``classes`` (fp unique, rep) at ``distance`` or fewer differing bits."""
+    near = grid_pairs(classes, rows, distance, blocks)
+    return near.where(F.bit_count(F.col("fa").bitwiseXOR(F.col("fb"))) <= distance).select("a", "b")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 4, distance: int = 4, blocks: int | None = None) -> DataFrame:
@@ -139,10 +165,77 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return fps.join(named, F.col("fp") == F.col("cfp"), "left").select("id", "fp", "component")
 
 
-def keep_representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 4, distance: int = 4) -> DataFrame:
-    """The rows of ``docs`` whose id is the smallest of its group of near-duplicates; rows with a null id stay."""
-    gone = near_duplicates(docs, id_col, text_col, shingle, distance).where("id <> component").select(F.col("id").alias("__gone")).distinct()
-    return docs.join(gone, F.col(id_col) == F.col("__gone"), "left_anti")
+def agreement(similarity: float) -> float:
+    """The chance that a bit is the same in the fingerprints of two shingle sets of this Jaccard similarity."""
+    return 1 - acos(2 * similarity / (1 + similarity)) / pi
+
+
+def bits_apart(similarity: float, lanes: int = LANES) -> int:
+    """Differing bits that nine in ten pairs of just this similarity do not exceed."""
+    p = 1 - agreement(similarity)
+    return round(64 * lanes * p + 1.5 * sqrt(64 * lanes * p * (1 - p)))
+
+
+def wide_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, lanes: int = LANES) -> DataFrame:
+    """(id, f0, f1, ...) of every row: 64 bits a lane."""
+    names = [f"f{k}" for k in range(lanes)]
+
+    def run(batches):
+        for batch in batches:
+            texts, fps = batch.column(1), []
+            for i in range(len(texts)):
+                counts, total = _votes(texts[i].as_py(), shingle, lanes)
+                fps.append(np.packbits(counts * 2 > total).view(">i8").astype(np.int64))
+            cols = np.array(fps, np.int64).reshape(-1, lanes)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(np.ascontiguousarray(cols[:, k])) for k in range(lanes)]], ["id", *names])
+
+    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "id long, " + ", ".join(f"{n} long" for n in names))
+
+
+def similar_links(classes: DataFrame, rows: int, similarity: float = 0.8, lanes: int = LANES, miss: float = 0.05, seed: int = SEED) -> DataFrame:
+    """Pairs (a, b) of ``rep`` of ``classes`` (f0.., rep) whose fingerprints differ in no more bits than ``similarity`` allows.
+
+    A cell is the values of ``size`` random one-bit segments, so many that chance fills a cell with about half a fingerprint; there are
+    enough cells that a pair of just this similarity shares one but for a chance of ``miss``. Each member of a cell is
+    linked to one of its members, which hashing picks, so a large group gives as many links as members and cells.
+    """
+    names, most = [f"f{k}" for k in range(lanes)], bits_apart(similarity, lanes)
+    size = max(8, ceil(log2(max(2, 2 * rows))))
+    many = ceil(log(miss) / log(1 - agreement(similarity) ** size))
+    rng = np.random.default_rng(seed)
+    picks = []
+    for t in range(many):
+        bits = [int(b) for b in rng.choice(64 * lanes, min(size, 64 * lanes), replace=False)]
+        picks.append(F.struct(F.lit(t).alias("t"), *[F.lit(_signed(sum(1 << (b % 64) for b in bits if b // 64 == k))).alias(f"m{k}") for k in range(lanes)]))
+    cells = classes.select("rep", *names, F.explode(F.array(*picks)).alias("g"))
+    cells = cells.select("rep", F.xxhash64("g.t", *[F.col(n).bitwiseAND(F.col(f"g.m{k}")) for k, n in enumerate(names)]).alias("cell"))
+    chosen = cells.groupBy("cell").agg(F.min_by("rep", F.xxhash64("rep", "cell")).alias("other"), F.count("*").alias("n")).where("n > 1").select(F.col("cell").alias("c"), "other")
+    pairs = cells.join(chosen, F.col("cell") == F.col("c")).where("rep <> other").select(F.least("rep", "other").alias("a"), F.greatest("rep", "other").alias("b")).distinct()
+    left = classes.select(F.col("rep").alias("a"), *[F.col(n).alias(f"a{k}") for k, n in enumerate(names)])
+    right = classes.select(F.col("rep").alias("b"), *[F.col(n).alias(f"b{k}") for k, n in enumerate(names)])
+    met = pairs.join(left, "a").join(right, "b")
+    lower = sum((F.bit_count(_sorted_segments(F.col(f"a{k}")).bitwiseXOR(_sorted_segments(F.col(f"b{k}")))) for k in range(lanes)), F.lit(0))
+    exact = sum((F.bit_count(F.col(f"a{k}").bitwiseXOR(F.col(f"b{k}"))) for k in range(lanes)), F.lit(0))
+    return met.where(lower <= most).where(exact <= most).select("a", "b")
+
+
+def similar_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """(id, component) of every row whose group of similar texts has more than one id; ``component`` is the smallest id of the group."""
+    if shingle < 1 or not 0 < similarity < 1:
+        raise ValueError("shingle has to be 1 or more, similarity between 0 and 1")
+    names = [f"f{k}" for k in range(LANES)]
+    fps = stored(wide_fingerprints(docs.where(F.col(id_col).isNotNull()), id_col, text_col, shingle), "wide")
+    classes = stored(fps.groupBy(*names).agg(F.min("id").alias("rep")), "wide-classes")
+    found = components(similar_links(classes, classes.count(), similarity), "a", "b")
+    named = classes.join(found, F.col("rep") == F.col("node"), "left").select(*names, F.coalesce("component", "rep").alias("component"))
+    return fps.join(named, names).select("id", "component")
+
+
+def keep_representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """The rows of ``docs`` whose id is the smallest of its group of similar texts; rows with a null id stay."""
+    name = fresh("gone")
+    gone = similar_documents(docs, id_col, text_col, shingle, similarity).where("id <> component").select(F.col("id").alias(name)).distinct()
+    return docs.join(gone, F.col(id_col).cast("long") == F.col(name), "left_anti")
 
 
 def op1_simhash(spark, sf_dir: str) -> DataFrame:
