@@ -1,20 +1,23 @@
 """Quality classifier by importance resampling over hashed n-grams.
 
-Two generative models over hashed features (words, word pairs, word prefixes, runs of one word) are compared: the target
-model, from documents labelled good, and the raw model, from all documents. A document's log weight is the sum of
-the log ratios of the features it has. A feature counts only if the labelled documents that have it split between
-good and bad against chance; large groups of unlabelled copies then lend no weight to what they merely
-repeat, and rare features add no noise to long documents. The number of documents to draw is the number that reach the cut
-which separates the labelled documents best; they are drawn without replacement by Gumbel top-k, over log weight
-plus noise. The noise of a document is a hash of its id and text, so a rerun draws the same documents.
+Two generative models over hashed n-grams (words, word pairs, leading character n-grams of words, one word repeated) are
+compared: the target model, from documents labelled good, and the raw model, from all documents. Both are smoothed by
+``PRIOR`` and normalized over the n-grams of all their documents; the raw counts are brought to the target's mass first, so
+that an n-gram without evidence has ratio 1. The target model departs from the raw one only for n-grams whose target count
+differs from its expectation among all labelled documents, a random sample of the raw ones, by ``SIGMAS`` standard deviations;
+for all others it backs off to the raw model. A document's log weight is the sum of the log ratios of its distinct n-grams.
+
+``k`` documents are drawn without replacement by Gumbel top-k, over log weight plus noise; k is the number of documents whose log
+weight reaches what all but the share ``SPARE`` of the labelled target documents reach. The noise of a document is a hash of
+its id and text, so a rerun draws the same documents.
 
 The labelled sample is bounded by ``max_labelled`` documents, those with the smallest hash of their id; the raw counts,
 the log weights and the draw cover all documents and whole texts.
 
-Cases: null and empty texts have no features, so their log weight is 0; labels with a null id or without a document are
-unused; a document with conflicting labels is good only if all say so; without labelled documents of both kinds all
-documents stay; repeated rows share a key and are drawn together; an empty table gives no rows; other columns are carried
-through the filter and ignored by the scores.
+Cases: null and empty texts have no n-grams, so their log weight is 0; texts of any length are read whole; labels with a
+null id or without a document are unused; a document with conflicting labels is good only if all say so; without labelled
+documents of both kinds all documents stay; repeated rows share a key and are drawn together; an empty table gives no
+rows; other columns are carried through the filter, whatever their names, and ignored by the scores.
 """
 
 from __future__ import annotations
@@ -28,12 +31,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import fresh, stored
 
 BITS = 30
 PREFIXES = (5, 6, 7)
 PRIOR = 1.0
 SIGMAS = 4.0
+SPARE = 0.002
 MAX_LABELLED = 12_000
 TOKEN = re.compile(r"\w+|[^\w\s]+")
 _MIX = np.uint64(0x9E3779B97F4A7C15)  # fixed value: the golden-ratio multiplier of multiplicative hashing
@@ -72,22 +76,15 @@ class Hasher:
         return bool(np.logical_and.reduce([same[k * apart : len(same) - (times - 2 - k) * apart] for k in range(times - 1)]).any())
 
 
-def log_ratios(good: np.ndarray, raw: np.ndarray, n_good: int, n_raw: int, good_share: float, prior: float = PRIOR) -> np.ndarray:
-    """The log of the share of target documents that have a feature over the share of raw documents.
-
-    The raw documents hold the target's kind with about the labelled share, so no true ratio exceeds its inverse.
-    """
-    expected = raw * (n_good / max(1, n_raw))
-    return np.minimum(np.log((good + prior) / (expected + prior)), -np.log(good_share))
+def log_ratios(target: np.ndarray, raw: np.ndarray, target_mass: float, raw_mass: float, prior: float = PRIOR) -> np.ndarray:
+    """The log of target over raw probability of each n-gram: counts over the masses of all n-grams, smoothed alike."""
+    scaled = raw * (target_mass / max(1.0, raw_mass))
+    return np.log((target + prior) / (target_mass + prior)) - np.log((scaled + prior) / (target_mass + prior))
 
 
-def best_cut(good: np.ndarray, bad: np.ndarray) -> float:
-    """The log weight that separates the two samples best, where a good document lost counts as two bad ones kept; midway between neighbours."""
-    values = np.unique(np.concatenate((good, bad)))
-    cuts = np.concatenate(([values[0] - 1], (values[1:] + values[:-1]) / 2))
-    kept = 1 - np.searchsorted(np.sort(good), cuts) / len(good)
-    gone = np.searchsorted(np.sort(bad), cuts) / len(bad)
-    return float(cuts[np.argmax(2 * kept + gone)])
+def least_of_target(weights: np.ndarray, spare: float = SPARE) -> float:
+    """The log weight that all but the share ``spare`` of the target documents reach."""
+    return float(np.sort(weights)[int(spare * len(weights))])
 
 
 def labelled_sample(labels: DataFrame, max_labelled: int) -> tuple[list[int], list[int]]:
@@ -106,11 +103,12 @@ def _narrow(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def _labelled_counts(docs: DataFrame, shared, bits: int) -> DataFrame:
-    """(bucket, good, bad): of the labelled documents, how many have the bucket; bucket -1 counts the documents."""
+    """(bucket, good, bad): of the labelled documents, how many have the bucket; bucket -1 counts the documents, -2 their n-grams."""
 
     def count(batches):
         hasher, good, bad = Hasher(bits), set(shared.value[0]), set(shared.value[1])
         held: tuple[list, list] = ([], [])
+        mass = [0, 0]
 
         def flush():
             got = [np.unique(np.concatenate(h), return_counts=True) if h else (np.empty(0, np.int64),) * 2 for h in held]
@@ -125,36 +123,39 @@ def _labelled_counts(docs: DataFrame, shared, bits: int) -> DataFrame:
         for batch in batches:
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1)):
                 if doc in good or doc in bad:
-                    b = np.append(hasher.buckets(text.as_py()), -1)
-                    held[doc in bad].append(b)
+                    b = hasher.buckets(text.as_py())
+                    held[doc in bad].append(np.append(b, -1))
+                    mass[doc in bad] += len(b)
                     size += len(b)
             if size > 1 << 22:
                 yield from flush()
                 size = 0
         yield from flush()
+        yield pa.RecordBatch.from_arrays([pa.array([-2]), pa.array(mass[:1]), pa.array(mass[1:])], ["bucket", "good", "bad"])
 
     rows = docs.mapInArrow(count, "bucket long, good long, bad long")
     return rows.groupBy("bucket").agg(F.sum("good").alias("good"), F.sum("bad").alias("bad"))
 
 
 def _telling_hits(docs: DataFrame, keys: np.ndarray, bits: int) -> DataFrame:
-    """(id, mark, hits) of every row: which of the telling buckets its text has; ``mark`` is a hash of the text."""
+    """(id, mark, grams, hits) of every row: the number of its buckets and which of the telling ones its text has; ``mark`` is a hash of the text."""
     sent = docs.sparkSession.sparkContext.broadcast(keys)
 
     def run(batches):
         keys, hasher = sent.value, Hasher(bits)
         for batch in batches:
-            marks, hits = [], []
+            marks, grams, hits = [], [], []
             for text in batch.column(1):
                 t = text.as_py()
                 b = hasher.buckets(t)
                 at = np.searchsorted(keys, b)
                 at[at == len(keys)] = 0
+                grams.append(len(b))
                 hits.append(at[keys[at] == b] if len(keys) else at[:0])
                 marks.append(xxhash.xxh64_intdigest(t or "") - (1 << 63))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(marks, pa.int64()), pa.array(hits, pa.list_(pa.int32()))], ["id", "mark", "hits"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(marks, pa.int64()), pa.array(grams, pa.int64()), pa.array(hits, pa.list_(pa.int32()))], ["id", "mark", "grams", "hits"])
 
-    return docs.mapInArrow(run, "id long, mark long, hits array<int>")
+    return docs.mapInArrow(run, "id long, mark long, grams long, hits array<int>")
 
 
 def _log_weight(weight: np.ndarray):
@@ -162,28 +163,30 @@ def _log_weight(weight: np.ndarray):
     return F.aggregate("hits", F.lit(0.0), lambda total, i: total + F.get(table, i))
 
 
-def scored(docs: DataFrame, labels: DataFrame, bits: int = BITS, max_labelled: int = MAX_LABELLED, sigmas: float = SIGMAS, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, float] | None:
-    """(id, mark, log_weight) of every row, and the cut; null if the labelled documents are all of one kind."""
+def scored(docs: DataFrame, labels: DataFrame, bits: int = BITS, max_labelled: int = MAX_LABELLED, sigmas: float = SIGMAS, spare: float = SPARE, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, float] | None:
+    """(id, mark, log_weight) of every row, and the log weight that counts k; null if the labelled documents are all of one kind."""
     spark, narrow = docs.sparkSession, _narrow(docs, id_col, text_col)
     ids = labelled_sample(labels, max_labelled)
     counts = stored(_labelled_counts(narrow, spark.sparkContext.broadcast(ids), bits), "labelled")
-    total = counts.where("bucket = -1").first()
+    known = {r["bucket"]: r for r in counts.where("bucket < 0").collect()}  # two rows
+    total = known.get(-1)
     if total is None or not total["good"] or not total["bad"]:
         return None
-    n_good, n_bad = total["good"], total["bad"]
-    share = n_good / (n_good + n_bad)
+    share = total["good"] / (total["good"] + total["bad"])
     seen = F.col("good") + F.col("bad")
     apart = F.abs(F.col("good") - seen * share) >= sigmas * F.sqrt(seen * (share * (1 - share)) + 0.25)
-    telling = counts.where(apart & (F.col("bucket") >= 0)).orderBy("bucket").toPandas()  # few of the features of at most max_labelled documents
+    telling = counts.where(apart & (F.col("bucket") >= 0)).orderBy("bucket").toPandas()  # few of the n-grams of at most max_labelled documents
     hits = stored(_telling_hits(narrow, telling.bucket.to_numpy(np.int64), bits), "hits")
     raw = np.zeros(len(telling))
     for r in hits.select(F.explode("hits").alias("at")).groupBy("at").count().collect():
         raw[r["at"]] = r["count"]
-    weight = log_ratios(telling.good.to_numpy(float), raw, n_good, hits.count(), share)
+    raw_mass = hits.agg(F.sum("grams")).first()[0]
+    weight = log_ratios(telling.good.to_numpy(float), raw, float(known[-2]["good"]), float(raw_mass))
     out = hits.select("id", "mark", _log_weight(weight).alias("log_weight"))
-    labelled = spark.createDataFrame([(i, True) for i in ids[0]] + [(i, False) for i in ids[1]], "id long, good boolean")
-    known = out.join(F.broadcast(labelled), "id").select("good", "log_weight").toPandas()  # rows of at most max_labelled ids
-    return out, best_cut(known.log_weight[known.good].to_numpy(), known.log_weight[~known.good].to_numpy())
+    target = spark.createDataFrame([(i,) for i in ids[0]], "target long")
+    # One weight for each of at most max_labelled ids, however often an id repeats.
+    reached = out.join(F.broadcast(target), F.col("id") == F.col("target")).groupBy("target").agg(F.max("log_weight").alias("w")).toPandas()
+    return out, least_of_target(reached.w.to_numpy(), spare)
 
 
 def gumbel(weighed: DataFrame, seed: int = 7) -> DataFrame:
@@ -224,8 +227,9 @@ def resample(docs: DataFrame, labels: DataFrame, bits: int = BITS, max_labelled:
 
 def keep_sampled(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
     """The rows of ``docs`` that the draw kept. Rows that share an id share the fate of the last of them to be kept."""
-    kept = resample(docs, labels, id_col=id_col, text_col=text_col, **how).where("kept").select(F.col("id").alias("__kept")).distinct()
-    return docs.join(kept, F.col(id_col).cast("long").eqNullSafe(F.col("__kept")), "left_semi")
+    name = fresh("kept")
+    kept = resample(docs, labels, id_col=id_col, text_col=text_col, **how).where("kept").select(F.col("id").alias(name)).distinct()
+    return docs.join(kept, F.col(id_col).cast("long").eqNullSafe(F.col(name)), "left_semi")
 
 
 def op5_quality(spark, sf_dir: str) -> DataFrame:
