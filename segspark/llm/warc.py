@@ -4,10 +4,11 @@ Each archive is one file: a skippable frame that holds a Zstandard dictionary, t
 record can be read by its offset. The dictionary is trained on the first records of the archive itself, up to
 ``SAMPLE_BYTES``; with too few of them the frame is left out. Of records with equal payloads the one with the smallest page id
 is written as response, the others as revisit records that name it. Archives go through the file system of
-the output URI and are written under their final name only when complete, so a task that runs twice leaves the same file.
+the output URI and are written under their final name only when complete. A task writes its records in the order of page id, URL and
+digest, whatever the order in which a shuffle delivers them, so a task that runs twice leaves the same files.
 
 Cases: a null payload is empty; a null URL is an empty target URI, and control characters and blanks in URLs are percent-encoded;
-payloads smaller than ``revisit_from`` bytes are all responses; rows that repeat the page id of the response are responses
+payloads of any size are one record; those smaller than ``revisit_from`` bytes are all responses; rows that repeat the page id of the response are responses
 too; a null page id is never a response that others revisit, unless all rows with that payload have none; an empty table
 gives no archives and no rows; other columns are ignored.
 """
@@ -175,7 +176,7 @@ def roles(pages: DataFrame, revisit_from: int = 0) -> DataFrame:
             payloads = [(h or "").encode("utf-8", "surrogatepass") for h in batch.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([digest_of(p) for p in payloads]), pa.array([len(p) for p in payloads], pa.int64())], ["page_id", "url", "html", "digest", "size"])
 
-    told = pages.mapInArrow(add, "page_id long, url string, html string, digest string, size long")
+    told = stored(pages.mapInArrow(add, "page_id long, url string, html string, digest string, size long"), "told")  # each payload is hashed once
     least = stored(told.select("digest", "size", "page_id").groupBy("digest", "size").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where(F.col("n") > 1), "first")
     least = least.where(F.col("size") >= revisit_from).select(F.col("digest").alias("d"), "first")
     return told.join(least, F.col("digest") == F.col("d"), "left").select("page_id", "url", "html", "digest", F.when(~F.col("page_id").eqNullSafe(F.col("first")), F.col("first")).alias("refers_to"))
@@ -209,6 +210,7 @@ def write_archives(pages: DataFrame, folder: str, revisit_from: int = 0, archive
 
     fs, root = _open(folder)
     fs.create_dir(root, recursive=True)
+    rows = rows.sortWithinPartitions("page_id", "url", "digest")  # a second attempt at a task writes the same files
     return stored(rows.mapInArrow(write, "path string, records long, raw_bytes long, bytes long"), "archives")
 
 
