@@ -67,6 +67,59 @@ def test_simhash_cases(spark):
     assert S.near_duplicates(docs(spark, [])).count() == 0
 
 
+def test_grid_join_prunes_before_hamming(spark):
+    rng = random.Random(9)
+    base = [rng.getrandbits(64) for _ in range(3000)]
+    fps = list(dict.fromkeys(base + [b ^ sum(1 << k for k in rng.sample(range(64), 5)) for b in base[:300]] + [b ^ (3 << 2 * rng.randrange(32)) for b in base[:300] for _ in range(2)]))
+    signed = [f - (1 << 64) if f >> 63 else f for f in fps]
+    classes = spark.createDataFrame(list(zip(signed, range(len(fps)))), "fp long, rep long")
+    counts = [[bin(f >> 2 * k & 3).count("1") for k in range(32)] for f in fps]
+    vectors = np.array(counts)
+    near = {(i, j) for i in range(len(fps)) for j in np.nonzero(np.abs(vectors[i + 1 :] - vectors[i]).sum(axis=1) <= 4)[0] + i + 1}
+    got = {tuple(sorted((r["a"], r["b"]))) for r in S.grid_pairs(classes, len(fps)).collect()}
+    assert got == {(int(i), int(j)) for i, j in near}
+    met = S.links(classes, len(fps)).count()
+    pairs_of_all = len(fps) * (len(fps) - 1) // 2
+    assert met < len(got) < pairs_of_all / 1000  # the lower bound leaves few pairs to the exact test, which drops some more
+
+
+def test_fingerprint_strings_equal_plain_counting(spark):
+    import re
+
+    import xxhash
+
+    texts = ["", "One two", "a b c d e f g a b c d", "Ä ä \u2003x y\x0bz q", "w " * 700]
+    for t in texts:
+        raw = re.findall(rb"[^\x20\x09-\x0d]+", re.sub(rb"[A-Z]", lambda m: m[0].lower(), t.encode()))
+        shingles = [b" ".join(raw[i : i + 4]) for i in range(len(raw) - 3)] or ([b" ".join(raw)] if raw else [])
+        hashes = [xxhash.xxh64_intdigest(s, 42) for s in shingles]
+        want = sum(1 << k for k in range(64) if sum(h >> k & 1 for h in hashes) * 2 > len(hashes))
+        assert S.fingerprint(t, 4) & (1 << 64) - 1 == want
+
+
+def test_similar_documents_recall(spark):
+    """Copies with a word in thirty replaced have a five-word similarity of about 0.75 and up; those of 0.8 and more are nearly all found."""
+    rng = random.Random(4)
+    words = ["w%d" % i for i in range(4000)]
+    texts, groups = [], []
+    for g in range(120):
+        base = [rng.choice(words) for _ in range(200)]
+        for _ in range(2):
+            own = list(base)
+            for k in rng.sample(range(200), 2 if g % 2 else 3):
+                own[k] = rng.choice(words)
+            texts.append(" ".join(own))
+            groups.append(g)
+    sets = [{tuple(t.split()[i : i + 5]) for i in range(196)} for t in texts]
+    similar = {g for g in range(120) if len(sets[2 * g] & sets[2 * g + 1]) >= 0.8 * len(sets[2 * g] | sets[2 * g + 1])}
+    rows = [*enumerate(texts), (900, texts[0]), (901, None), (902, ""), (None, texts[0])]
+    got = {r["id"]: r["component"] for r in S.similar_documents(docs(spark, rows)).collect()}
+    assert sum(got[2 * g + 1] == 2 * g for g in similar) >= 0.9 * len(similar) and len(similar) > 30
+    assert all(groups[c] == groups[i] for i, c in got.items() if i < 900) and got[900] == 0 and got[902] == 901
+    left = S.keep_representatives(docs(spark, rows).withColumn("component", F.lit(1))).collect()
+    assert sum(r["doc_id"] is None for r in left) == 1 and not {900, 902} & {r["doc_id"] for r in left}
+
+
 def test_line_classes_equal_brute_force(spark):
     rng = random.Random(5)
     base = ["".join(rng.choice("abcd ") for _ in range(rng.randint(22, 40))).strip() + "zz" for _ in range(12)]
@@ -77,40 +130,35 @@ def test_line_classes_equal_brute_force(spark):
             k = rng.randrange(len(s))
             s[k : k + rng.randint(0, 1)] = rng.choice("abcdé")
         lines.append("".join(s))
-    texts = [(i, "\n".join(lines[7 * i : 7 * i + 7] + ["short"])) for i in range(10)] + [(10, None), (11, ""), (3, "\n".join(lines[21:28] + ["short"]))]
-    long = {}
+    texts = [(i, "\n".join(lines[7 * i : 7 * i + 7] + ["short", "short" + str(i % 4), "x" * 3000])) for i in range(10)] + [(10, None), (11, ""), (3, "\n".join(lines[21:28] + ["short"]))]
+    places = {}
     for i, t in texts:
         for k, s in enumerate((t or "").split("\n")):
-            if len(s.strip()) >= 20:
-                long.setdefault(s.strip(), set()).add((i, k))
-    names = list(long)
+            if s.strip():
+                places.setdefault(s.strip(), set()).add((i, k))
+    names = list(places)
     for t in (1, 2):
-        links = [(i, j) for i in range(len(names)) for j in range(i) if distance(names[i], names[j]) <= t]
+        links = [(i, j) for i in range(len(names)) for j in range(i) if min(len(names[i]), len(names[j])) >= 20 and abs(len(names[i]) - len(names[j])) <= t and distance(names[i], names[j]) <= t]
         group = roots(len(names), links)
         found = L.line_classes(docs(spark, texts), threshold=t)
         kept = {(r["id"], r["line_no"]) for r in found.where("not removed").collect()}
-        want = set()
-        for g in set(group):
-            members = [names[i] for i in range(len(names)) if group[i] == g]
-            first = min(min(long[m])[0] for m in members)
-            options = [min(long[m]) for m in members if min(long[m])[0] == first]
-            hit = [o for o in options if o in kept]
-            assert len(hit) == 1
-            want |= set(hit)
-        assert kept == want
+        assert kept == {min(p for i in range(len(names)) if group[i] == g for p in places[names[i]]) for g in set(group)}
         links_of = {(r["id"], r["line_no"]): r["links"] for r in found.collect()}
         for i, m in enumerate(names):
-            assert {links_of[o] for o in long[m]} == {sum(i in x for x in links)}
-    out = {r["doc_id"]: r["text"] for r in L.drop_lines(docs(spark, texts), threshold=1).collect()}
-    assert out[10] is None and out[11] == "" and all("short" in out[i] for i in range(10))
-    assert L.drop_lines(docs(spark, [])).count() == 0
+            assert {links_of[o] for o in places[m]} == {sum(i in x for x in links)}
+    table = docs(spark, texts).withColumn("removed_lines", F.lit("mine"))
+    out = {r["doc_id"]: r for r in L.drop_lines(table, threshold=1, shortest=6, count_col="gone").collect()}
+    assert out[10]["text"] is None and out[11]["text"] == "" and all("short" in out[i]["text"] and out[i]["removed_lines"] == "mine" for i in range(10))
+    assert L.drop_lines(docs(spark, [])).count() == 0 and L.drop_lines(table).columns == table.columns
 
 
 def test_decontamination_catches_edits(spark):
     item = "the quick red fox jumps over a lazy dog while seven small birds sing in the tall old oak tree"
     edited = item.replace("quick", "fast").replace("seven small", "eight little")
     rows = [(1, "intro words here " + item + " and then more"), (2, edited.upper()), (3, "nothing of the kind at all, sing in the tall"), (4, None), (5, ""), (None, item), (6, item * 30)]
-    bench = spark.createDataFrame([(7, item), (8, None), (9, "two words"), (7, item)], "item_id long, text string")
+    bench = spark.createDataFrame([(7, item), (8, None), (9, "Two words"), (7, item), (10, "solitaire"), (11, "")], "item_id long, text string")
+    short = D.leaks(docs(spark, [(1, "these two words"), (2, "words two"), (3, "Solitaire!")]), bench).collect()
+    assert {(r["doc_id"], r["item_id"]) for r in short} == {(1, 9), (3, 10)}
     got = D.leaks(docs(spark, rows), bench)
     assert {r["doc_id"] for r in got.collect()} == {1, 2, 6, None}
     assert {r["score"] for r in got.where("doc_id = 1").collect()} == {1.0}
@@ -118,6 +166,39 @@ def test_decontamination_catches_edits(spark):
     assert sorted(map(str, blocks.collect())) == sorted(map(str, got.collect()))
     assert {r["doc_id"] for r in D.drop_contaminated(docs(spark, rows), bench).collect()} == {3, 4, 5, None}
     assert D.leaks(docs(spark, []), bench).count() == 0
+    clash = docs(spark, rows).withColumn("leaky", F.lit(1)).withColumn("__leaky", F.lit(2))
+    assert D.drop_contaminated(clash, bench).columns == clash.columns
+
+
+def test_decontamination_recall_over_edits(spark):
+    """A fifth of the words replaced, dropped or doubled: nearly all copies are found; unrelated texts are not."""
+    rng = random.Random(8)
+    words = ["v%d" % int(rng.paretovariate(0.6)) for _ in range(6000)]
+    items = [" ".join(rng.choice(words) for _ in range(30)) for _ in range(60)]
+    rows = []
+    for i, item in enumerate(items):
+        own = []
+        for w in item.split():
+            own += {0: ["other%d" % rng.randrange(99)], 1: [], 2: [w, w]}.get(rng.randrange(15), [w])
+        rows.append((i, " ".join(rng.choice(words) for _ in range(80)) + " " + " ".join(own) + " end"))
+        rows.append((1000 + i, " ".join(rng.choice(words) for _ in range(120))))
+    got = {(r["doc_id"], r["item_id"]) for r in D.leaks(docs(spark, rows), spark.createDataFrame(list(enumerate(items)), "item_id long, text string")).collect()}
+    assert sum((i, i) in got for i in range(60)) >= 57 and not any(d >= 1000 for d, _ in got)
+
+
+def test_index_travels_as_plain_data():
+    """What is broadcast is unpickled by a process that has not got this package."""
+    import pickle
+    import subprocess
+    import sys
+
+    index = D.SeedIndex([(1, "one two three four"), (2, "five")])
+    code = "import pickle, sys; print(sorted(pickle.load(sys.stdin.buffer))); assert not any(m.startswith('segspark') for m in sys.modules)"
+    done = subprocess.run([sys.executable, "-c", code], input=pickle.dumps(vars(index)), capture_output=True, cwd="/")
+    assert done.returncode == 0, done.stderr
+    twin = D.SeedIndex.of(pickle.loads(pickle.dumps(vars(index))))
+    ids = twin.encode(D.words_of("a one two three five"))
+    assert [x.tolist() for x in twin.hits(ids)] == [x.tolist() for x in index.hits(ids)]
 
 
 def test_alignment_equals_the_plain_recurrence():
@@ -181,3 +262,35 @@ def test_quality_on_held_out_labels(spark):
     assert [Q.kth_largest(keyed, k) for k in (1, 2, 3, 4, 6, 7)] == [5, 3, 2, 2, -1, None]
     one_kind = Q.resample(docs(spark, [(1, "a"), (2, None)]), spark.createDataFrame([(1, 1, 0)], "doc_id long, quality int, toxic int"))
     assert one_kind.where("kept").count() == 2
+
+
+def test_log_weights_and_draw_equal_plain_counting(spark):
+    """Both models, the support, k and the draw on a small table, counted in plain Python."""
+    rng = random.Random(6)
+    texts = [" ".join(rng.choice(["sun", "tree", "river", "stone", "cloud", "junk%d" % (i % 2)] if i % 3 == 0 else ["sun", "tree", "river", "stone", "cloud"]) for _ in range(25)) for i in range(150)]
+    rows = [*enumerate(texts), (150, None), (151, ""), (152, texts[0] * 200), (5, texts[5]), (None, texts[1])]
+    labels = [(i, int(i % 3 > 0), 0) for i in range(100)] + [(5, 0, 1), (None, 1, 0), (999, 1, 0)]
+    table = docs(spark, rows).withColumn("__kept", F.lit(1)).withColumn("key", F.lit(2))
+    marks = spark.createDataFrame(labels, "doc_id long, quality int, toxic int")
+    got = Q.resample(table, marks).collect()
+    buckets = [set(Q.Hasher().buckets(t).tolist()) for _, t in rows]
+    good = {i for i in range(100) if i % 3 > 0 and i != 5}
+    known = {i for i, _, _ in labels if i is not None}
+    t_docs, all_docs = [b for (i, _), b in zip(rows, buckets) if i in good], [b for (i, _), b in zip(rows, buckets) if i in known]
+    count = lambda sets: {g: sum(g in b for b in sets) for b in sets for g in b}
+    target, seen, raw = count(t_docs), count(all_docs), count(buckets)
+    share, mass, raw_mass = len(t_docs) / len(all_docs), sum(map(len, t_docs)), sum(map(len, buckets))
+    ratio = {}
+    for g, n in seen.items():
+        if abs(target.get(g, 0) - n * share) >= 4 * (n * share * (1 - share) + 0.25) ** 0.5:
+            ratio[g] = np.log((target.get(g, 0) + 1) / (mass + 1)) - np.log((raw[g] * mass / raw_mass + 1) / (mass + 1))
+    assert ratio
+    want = sorted((i if i is not None else -1, round(sum(ratio.get(g, 0) for g in b), 6)) for (i, _), b in zip(rows, buckets))
+    assert sorted((r["id"] if r["id"] is not None else -1, round(r["log_weight"], 6)) for r in got) == want
+    weights = {i: w for i, w in want}
+    k = sum(w >= Q.least_of_target(np.array([weights[i] for i in good])) - 1e-9 for _, w in want)
+    keys = sorted((r["key"] for r in got), reverse=True)
+    assert {r["key"] for r in got if r["kept"]} == {x for x in keys if x >= keys[k - 1]}
+    kept = Q.keep_sampled(table, marks)
+    assert kept.columns == table.columns and {r["doc_id"] for r in kept.collect()} == {r["id"] for r in got if r["kept"]}
+    assert Q.resample(docs(spark, []), marks).count() == 0

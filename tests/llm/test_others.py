@@ -6,6 +6,8 @@ import os
 
 import duckdb
 import numpy as np
+import pandas as pd
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 import corpus_pipeline
@@ -98,6 +100,31 @@ def test_nearest_recall_and_cases(spark):
     assert ann.nearest(df.limit(0), df.limit(0)).count() == 0
 
 
+def test_forest_prunes_clustered_vectors(spark):
+    """50 000 vectors in 500 clusters: few entries are enough for a recall of 0.9, and nodes with many rows are dealt over blocks."""
+    rng = np.random.default_rng(2)
+    centres = rng.standard_normal((500, 32))
+    x = (centres[rng.integers(0, 500, 50_000)] + 0.25 * rng.standard_normal((50_000, 32))).round(4)
+    df = spark.createDataFrame(pd.DataFrame({"vec_id": np.arange(50_000), "embedding": x.tolist()}), "vec_id long, embedding array<double>").withColumns({"id": F.lit(1), "query": F.lit("a"), "v": F.lit(0.5)})
+    asked = df.where("vec_id % 200 = 0")
+    base = ann.valid(df, "vec_id", "embedding")
+    how = ann.fit(base, ann.TREES, ann.SEED)
+    wanted = ann.stored(ann.valid(asked, "vec_id", "embedding"), "wanted")
+    classes = ann.stored(base.withColumn("ids", F.array("id")), "classes")
+    held = ann.entries(ann.reached(wanted, classes, how))
+    top = lambda f: f.groupBy("query", "id").agg(F.max("score").alias("score")).withColumn("nth", F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "id"))).where("nth <= 11").drop("nth")
+    enough = ann.enough_for(classes, wanted, held, how, 10, 50_000, ann.TARGET, top)
+    at = held.withColumn("stop", ann.stop(enough)).collect()
+    assert np.mean([50_000 if r["stop"] is None else r[f"e{r['stop']}"] for r in at]) < 0.3 * 50_000
+    got = ann.nearest(df, asked, k=10).toPandas()
+    hit = 0
+    for q, mine in got.groupby("query_id"):
+        s = x @ x[q]
+        s[q] = -np.inf
+        hit += len(set(np.argsort(-s)[:10].tolist()) & set(mine["id"]))
+    assert len(got) == 2500 and hit / 2500 >= 0.9
+
+
 def test_pipeline_keeps_columns_and_packs_what_stays(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     columns, seen = docs.columns, [docs.count()]
