@@ -46,9 +46,16 @@ def main() -> None:
         timed(f"join_quad_leaf_r{r}", lambda r=r: J.quad_leaf_pairs(rail, quad, r).select("target_id").distinct().count())
         pairs = J.node_pairs_top_down(rail_tree, tree, r)[0]
         timed(f"join_rtree_top_r{r}", lambda r=r, pairs=pairs: J.tree_pairs(rail_tree, tree, pairs, r).select("target_id").distinct().count())
-    timed("build_rplus_quantile_M50_small", lambda: RP.build_rplus(line_map(spark, small, "vec"), 50, 0.495, search="quantile"))
+    rail_quad = Q.build_quadtree(rail, 16)
+    timed("join_quad_ascend_r10", lambda: J.quad_ascend_pairs(rail_quad, quad, 10).select("target_id").distinct().count())
+    rplus = timed("build_rplus_exhaustive_M25", lambda: RP.build_rplus(road, 25, 0.495, search="exhaustive"))
+    rail_rplus = RP.build_rplus(rail, 25, 0.495)
+    timed("join_rplus_top_r10", lambda: J.tree_pairs(rail_rplus, rplus, J.node_pairs_top_down(rail_rplus, rplus, 10)[0], 10).select("target_id").distinct().count())
+    parcel = line_map(spark, small, "parcel")
+    for name, index in (("quadtree", Q.build_quadtree(parcel, 25)), ("rtree", RT.build_rtree(parcel, 25)), ("rplus", RP.build_rplus(parcel, 25))):
+        timed(f"polygonize_{name}_small", lambda index=index: P.polygonize_over(index).count())
     timed("polygonize_parcel", lambda: P.polygonize(line_map(spark, folder, "parcel")).count())
-    timed("polygonize_quadtree_small", lambda: P.polygonize_quadtree(line_map(spark, small, "parcel")).count())
+    timed("polygonize_flat_parcel", lambda: P.polygonize_flat(line_map(spark, folder, "parcel")).count())
     big, few = line_map(spark, folder, "road"), line_map(spark, folder, "rail")
     index = timed("build_quadtree_b16_big", lambda: Q.build_quadtree(big, 16))
     timed("join_quad_leaf_r10_big", lambda: J.quad_leaf_pairs(few, index, 10).select("target_id").distinct().count())

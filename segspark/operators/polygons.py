@@ -1,27 +1,24 @@
 """Polygonization: the faces of a planar map, each named by the least side key on its border.
 
-``polygonize`` follows each side to the next along its face and doubles the reach in every round. The hierarchical forms
-join sides across a wedge only at the level of the tree where its vertex is closed, that is where no line outside the
-merged node can still come between; all wedges being closed at the root, they give the same names. ``polygonize_flat`` is
-the index-free baseline, in which every line in turn tells all others.
+``polygonize`` follows each side to the next along its face and doubles the reach in every round. ``polygonize_over`` works inside
+the leaves of an index and merges siblings upward (``merging``). ``polygonize_flat`` is the index-free baseline: lines meet at
+their endpoints, and names spread from line to line over the whole map. All give the same names.
 """
 
 from __future__ import annotations
 
-import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions import geom
-from ..model import LINE, MAX_LEVEL
+from ..model import LINE
 from ..plans.graph import components
 from ..plans.scratch import stored
+from .merging import REGION, Merging, over_quadtree, over_tree
+from .quadtree import QuadIndex
 from .rtree import BOX, TreeIndex
-from .winged import closing_level, half_edges, next_side
+from .winged import half_edges, next_side
 
 MAX_DOUBLINGS = 64
-SMALL_LEVEL = 200_000
 
 
 def validate_planar(lines: DataFrame) -> DataFrame:
@@ -48,92 +45,23 @@ def polygonize(lines: DataFrame) -> DataFrame:
     raise RuntimeError("faces did not settle")
 
 
-def links(lines: DataFrame) -> DataFrame:
-    """(a, b, vx, vy): pairs of sides that bound one face across a wedge."""
-    return next_side(lines).select(F.col("side").alias("a"), F.col("next").alias("b"), "vx", "vy")
+def merging_over(index: QuadIndex | TreeIndex) -> Merging:
+    """The merges of siblings over a built index: what leaves know, renames and costs."""
+    if isinstance(index, QuadIndex):
+        return over_quadtree(index)
+    return over_tree(index, REGION if "rx0" in index.nodes.columns else list(BOX))
 
 
-def apply_updates(labels: DataFrame, updates: DataFrame) -> DataFrame:
-    """``labels`` (side, face) after each face in ``updates`` (old, new) has taken its new name."""
-    return labels.join(updates, F.col("face") == F.col("old"), "left").select("side", F.coalesce("new", "face").alias("face"))
+def polygonize_over(index: QuadIndex | TreeIndex) -> DataFrame:
+    """(line_id, left_id, right_id) by hierarchical merging over a quadtree, R-tree or R+-tree."""
+    return merging_over(index).assignment()
 
 
-def polygonize_by_levels(lines: DataFrame, closing: DataFrame) -> tuple[DataFrame, list[tuple[int, int, int]]]:
-    """Merging from the deepest level up. ``closing``: (vx, vy, level), larger levels first. Also (level, links, updates) of each merge.
-
-    What moves in a merge is the links that close there, and the names they change; the interior of a node is not sent again.
-    """
-    rows = stored(links(lines).join(closing, ["vx", "vy"]).select("a", "b", "level"), "links")
-    labels = rows.select(F.col("a").alias("side"), F.col("a").alias("face"))
-    cost = []
-    for r in rows.groupBy("level").agg(F.count("*").alias("n")).orderBy(F.desc("level")).collect():
-        now = rows.where(F.col("level") == r["level"]).select("a", "b")
-        now = now.join(labels.withColumnsRenamed({"side": "a", "face": "fa"}), "a").join(labels.withColumnsRenamed({"side": "b", "face": "fb"}), "b")
-        found = components(now, "fa", "fb", small=SMALL_LEVEL)
-        updates = stored(found.where("node <> component").select(F.col("node").alias("old"), F.col("component").alias("new")), "updates")
-        labels = stored(apply_updates(labels, updates), "labels")
-        cost.append((r["level"], r["n"], updates.count()))
-    return as_assignment(labels), cost
-
-
-def closing_in_quadtree(lines: DataFrame, max_level: int = MAX_LEVEL) -> DataFrame:
-    """(vx, vy, level) by arithmetic alone."""
-    return half_edges(lines).select("vx", "vy").distinct().withColumn("level", F.least(closing_level(F.col("vx"), F.col("vy")), F.lit(max_level)))
-
-
-def closing_in_tree(lines: DataFrame, index: TreeIndex, region: list[str] = BOX) -> DataFrame:
-    """(vx, vy, level): a vertex closes at the lowest nodes where one node alone holds it, found by descent from the root; leaves have the largest level here."""
-    at = half_edges(lines).select("vx", "vy").distinct()
-    inside = geom.boxes_touch((F.col("vx"), F.col("vy"), F.col("vx"), F.col("vy")), tuple(F.col(c) for c in region))
-    nodes = index.nodes.select("node_id", F.col("level").alias("nl"), F.col("parent").alias("np"), *region)
-    held = at.join(F.broadcast(nodes.where(F.col("nl") == index.height).select("node_id", *region)), inside).select("vx", "vy", "node_id")
-    known = at.withColumn("level", F.lit(0))
-    for nl in range(index.height - 1, -1, -1):
-        kids = nodes.where(F.col("nl") == nl).select(F.col("node_id").alias("kid"), "np", *region)
-        held = stored(held.join(kids, F.col("node_id") == F.col("np")).where(inside).select("vx", "vy", F.col("kid").alias("node_id")), f"held{nl}")
-        alone = held.groupBy("vx", "vy").agg(F.count("*").alias("n")).where("n = 1").select("vx", "vy", F.lit(index.height - nl).alias("level"))
-        known = known.unionByName(alone)
-    return known.groupBy("vx", "vy").agg(F.max("level").alias("level"))
-
-
-def polygonize_quadtree(lines: DataFrame, max_level: int = MAX_LEVEL) -> DataFrame:
-    return polygonize_by_levels(lines, closing_in_quadtree(lines, max_level))[0]
-
-
-def polygonize_rtree(lines: DataFrame, index: TreeIndex) -> DataFrame:
-    return polygonize_by_levels(lines, closing_in_tree(lines, index))[0]
-
-
-def polygonize_rplus(lines: DataFrame, index: TreeIndex) -> DataFrame:
-    return polygonize_by_levels(lines, closing_in_tree(lines, index, ["rx0", "ry0", "rx1", "ry1"]))[0]
-
-
-def polygonize_flat(lines: DataFrame, max_lines: int = 5000) -> DataFrame:
-    """The index-free baseline: in order of identifier every line tells its endpoints and names to all others. One task, guarded."""
-    if lines.count() > max_lines:
-        raise ValueError(f"the index-free method is for at most {max_lines} lines")
-
-    def run(batches):
-        rows = sorted(r for b in batches for r in zip(*(c.to_pylist() for c in b.columns)))
-        n = len(rows)
-        side = np.array([[2 * r[0], 2 * r[0] + 1] for r in rows], np.int64).reshape(-1)
-        start = np.array([[(r[1], r[2]), (r[3], r[4])] for r in rows], np.int64).reshape(-1, 2)
-        angle = np.array([[np.arctan2(r[4] - r[2], r[3] - r[1]), np.arctan2(r[2] - r[4], r[1] - r[3])] for r in rows]).reshape(-1)
-        turn, nearest = np.full(2 * n, np.inf), np.arange(2 * n)
-        for k in range(2 * n):  # each half-edge is told to all that leave the same vertex: the first clockwise from each is kept
-            here = np.nonzero((start[:, 0] == start[k, 0]) & (start[:, 1] == start[k, 1]) & (np.arange(2 * n) != k))[0]
-            by = (angle[here] - angle[k]) % (2 * np.pi)
-            closer = here[by < turn[here]]
-            turn[closer], nearest[closer] = by[by < turn[here]], k
-        face = side.copy()
-        for k in range(2 * n):  # each wedge is told: of the two names the smaller replaces the larger everywhere
-            a, b = face[k ^ 1], face[nearest[k]]
-            if a != b:
-                face[face == max(a, b)] = min(a, b)
-        ids = [r[0] for r in rows]
-        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(face[0::2], pa.int64()), pa.array(face[1::2], pa.int64())], ["line_id", "left_id", "right_id"])
-
-    return lines.select(*LINE).coalesce(1).mapInArrow(run, "line_id long, left_id long, right_id long")
+def polygonize_flat(lines: DataFrame) -> DataFrame:
+    """The index-free baseline: each line tells its names to all that share an endpoint with it, over the whole map, until no name changes."""
+    wedges = stored(next_side(lines).select(F.col("side").alias("a"), F.col("next").alias("b")), "wedges")
+    found = components(wedges.where("a <> b"), "a", "b").select(F.col("node").alias("a"), F.col("component").alias("face"))
+    return as_assignment(wedges.select("a").distinct().join(found, "a", "left").select(F.col("a").alias("side"), F.coalesce("face", "a").alias("face")))
 
 
 def face_sides(lines: DataFrame, assignment: DataFrame) -> DataFrame:
@@ -180,18 +108,6 @@ def edges_of_face(assignment: DataFrame, face_id: int) -> DataFrame:
     return assignment.where((F.col("left_id") == face_id) | (F.col("right_id") == face_id)).select("line_id")
 
 
-def border_lines(lines: DataFrame, level: int) -> DataFrame:
-    """Lines with an endpoint on a border between blocks of ``level``."""
-    size = 1 << (MAX_LEVEL - level)
-    on = lambda c: F.col(c) % size == 0
-    return lines.where(on("x1") | on("y1") | on("x2") | on("y2")).select("line_id")
-
-
-def reconcile_duplicates(rows: DataFrame) -> DataFrame:
-    """``rows`` (line_id, px, py, left_id, right_id) of sibling blocks with each line's least names in its parent block."""
-    return rows.groupBy("line_id", "px", "py").agg(F.min("left_id").alias("left_id"), F.min("right_id").alias("right_id"), F.count("*").alias("copies"))
-
-
 def corridor(lines: DataFrame, assignment: DataFrame, face_id: int, target: DataFrame, r: int) -> DataFrame:
     """Target lines within ``r`` of the border of one face."""
     from .distance_join import distance_join

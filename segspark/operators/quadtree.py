@@ -14,7 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import geom
-from ..functions.morton import block_range, morton
+from ..functions.morton import morton
 from ..model import LINE, MAX_LEVEL, require_schema
 from ..plans.scratch import stored
 
@@ -159,8 +159,11 @@ def lines_in_window(index: QuadIndex, box: tuple[int, int, int, int], r: int = 0
     return near.where(hit).select(*LINE).distinct()
 
 
-def block_codes(index: QuadIndex) -> DataFrame:
-    """Leaves with the range of deepest-level codes below them, for range joins and sorting on disk."""
-    code = morton(F.col("bx"), F.col("by"))
-    first, last = block_range(code, F.col("level"))
-    return index.blocks.select(*BLOCK, "n", first.alias("first_code"), last.alias("last_code"))
+def at_level(lines: DataFrame, level: int) -> QuadIndex:
+    """All lines under the blocks of one level that they meet: the aligned grid that two maps share whatever their lines."""
+    if not 1 <= level <= MAX_LEVEL:
+        raise ValueError("level is 1 to 14")
+    live = lines.select(*[F.col(c).cast("long").alias(c) for c in LINE], F.lit(0).alias("level"), F.lit(0).cast("long").alias("bx"), F.lit(0).cast("long").alias("by"))
+    rows = stored(descend(live, 0, level, "four_way").where(F.col("level") == level), "level")
+    blocks = rows.groupBy(*BLOCK).agg(F.count("*").alias("n")).withColumns({"morton": morton(F.col("bx"), F.col("by")), "overflow": F.lit(False)})
+    return QuadIndex(rows, blocks, 0, level, 0)

@@ -1,13 +1,14 @@
 """R+-tree: irregular, disjoint regions; lines are cut where regions end.
 
 A piece is a line with the box of its part in a region, rounded outward to the grid; the line itself is never recomputed. In
-every round each over-full leaf tries cut coordinates on both axes; each candidate is priced by clipping the node's
-pieces, and the cheapest pair of boxes wins. The regions of the binary cuts nest, so the nodes above are the largest
-parts of that hierarchy that hold at most ``M`` children: siblings stay disjoint without cutting anything again.
-``cut_subtree`` cuts all leaves of a region by one more line, for callers that force a cut from above.
+every round each over-full leaf tries cut coordinates on both axes; each candidate is priced by clipping the pieces that
+straddle it, and the cheapest pair of boxes wins. The level above starts as one node that holds all leaves; while a node has more than
+``M`` children it is split by the cut that prices best among their edges. A child that such an upward split straddles is
+split downward: it, its descendants and their lines are cut in two. So siblings are disjoint on every level.
 
 ``search``: ``exhaustive`` prices every distinct low edge; ``bounded`` first bounds each price by whole pieces and clips only
-for candidates that can still win, with the same result; ``quantile`` tries a few quantiles of the low edges.
+for candidates that can still win, with the same result; ``quantile`` tries a few quantiles of the low edges. Bounds and the
+boxes of whole pieces come from one sweep over the sorted edges, not from meeting every piece with every cut.
 """
 
 from __future__ import annotations
@@ -15,12 +16,15 @@ from __future__ import annotations
 import math
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import geom
 from ..model import GRID, LINE
 from ..plans.scratch import stored
+from .local import LOCAL_ROWS, grow, rplus_leaves
 from .rtree import BOX, TreeIndex, boxed
 
 REGION = ["rx0", "ry0", "rx1", "ry1"]
@@ -70,14 +74,57 @@ def _clipped(cut: Column) -> dict[str, Column]:
     return cols | {f"b{i}": F.when(high, pick(lambda p, i=i: p[1][i])) for i in range(4)}
 
 
-def prices(rows: DataFrame, cuts: DataFrame) -> DataFrame:
+def sweep(rows: DataFrame, cuts: DataFrame) -> DataFrame:
+    """``cuts`` with four boxes, from running minima and maxima over sorted edges: a0..a3 of pieces wholly on the low side, b of those
+    wholly on the high side, c and d of whole pieces that reach the low and the high side. Null where there are none."""
+    out = []
+    for axis, _, lo, hi in AXES:
+        own = cuts.where(F.col("axis") == axis)
+        box = [F.col(c) for c in BOX]
+        ends = rows.select("node", (2 * F.col(hi) + (F.col(lo) == F.col(hi)).cast("int")).alias("pos"), *box)
+        begins = rows.select("node", F.col(lo).alias("pos"), *box)
+        null = [F.lit(None).cast("long").alias(c) for c in BOX]
+        tables = {}
+        for name, events, scale in (("ends", ends, 2), ("begins", begins, 1)):
+            both = events.withColumn("cut", F.lit(None).cast("long")).unionByName(own.select("node", (scale * F.col("cut")).cast("long").alias("pos"), *null, "cut"))
+            tables[name] = both.withColumn("is_cut", F.col("cut").isNotNull().cast("int"))
+        run = Window.partitionBy("node")
+        orders = {
+            "a": ("ends", run.orderBy("pos", "is_cut")),
+            "d": ("ends", run.orderBy(F.desc("pos"), F.desc("is_cut"))),
+            "c": ("begins", run.orderBy("pos", F.desc("is_cut"))),
+            "b": ("begins", run.orderBy(F.desc("pos"), "is_cut")),
+        }
+        halves = []
+        for name in ("ends", "begins"):
+            cols = {}
+            for tag, (table, order) in orders.items():
+                if table == name:
+                    w = order.rowsBetween(Window.unboundedPreceding, Window.currentRow)
+                    cols |= {f"{tag}{i}": f(c).over(w) for i, (f, c) in enumerate(zip((F.min, F.min, F.max, F.max), BOX))}
+            halves.append(tables[name].withColumns(cols).where("is_cut = 1").select("node", "cut", *cols))
+        out.append(own.join(halves[0], ["node", "cut"]).join(halves[1], ["node", "cut"]))
+    return out[0].unionByName(out[1])
+
+
+def _straddling(rows: DataFrame, cuts: DataFrame) -> DataFrame:
+    """(node, axis, cut, s.., t.., clips): the boxes of the clipped parts on both sides of each cut; cuts that no piece straddles are left out."""
+    out = []
+    for axis, _, lo, hi in AXES:
+        met = rows.join(cuts.where(F.col("axis") == axis).select("node", "axis", "cut"), "node").where((F.col(lo) < F.col("cut")) & (F.col(hi) > F.col("cut")))
+        out.append(met.withColumns(_clipped(F.col("cut"))))
+    ends = [f(f"{part}{i}").alias(f"{to}{i}") for part, to in (("a", "s"), ("b", "t")) for i, f in enumerate((F.min, F.min, F.max, F.max))]
+    return out[0].unionByName(out[1]).groupBy("node", "axis", "cut").agg(*ends, F.count("*").alias("clips"))
+
+
+def prices(rows: DataFrame, cuts: DataFrame, swept: DataFrame | None = None) -> DataFrame:
     """``cuts`` (node, axis, cut) with primary, the perimeters, and secondary, the areas, of the two boxes of clipped pieces, and clips."""
-    met = rows.join(cuts.select("node", "axis", "cut"), "node").withColumns(_clipped(F.col("cut")))
-    ends = [F.min("a0").alias("a0"), F.min("a1").alias("a1"), F.max("a2").alias("a2"), F.max("a3").alias("a3"), F.min("b0").alias("b0"), F.min("b1").alias("b1"), F.max("b2").alias("b2"), F.max("b3").alias("b3")]
-    clips = F.sum((F.col("a0").isNotNull() & F.col("b0").isNotNull()).cast("long")).alias("clips")
-    got = met.groupBy("node", "axis", "cut").agg(*ends, clips)
-    a, b = _own([f"a{i}" for i in range(4)]), _own([f"b{i}" for i in range(4)])
-    return got.select("node", "axis", "cut", (geom.box_perimeter(a) + geom.box_perimeter(b)).alias("primary"), (geom.box_area(a) + geom.box_area(b)).alias("secondary"), "clips")
+    swept = sweep(rows, cuts.select("node", "axis", "cut")) if swept is None else swept
+    clipped = _straddling(rows, cuts).withColumnsRenamed({"node": "sn", "axis": "sa", "cut": "sc"})
+    met = swept.join(clipped, (F.col("node") == F.col("sn")) & (F.col("axis") == F.col("sa")) & (F.col("cut") == F.col("sc")), "left")
+    both = lambda whole, part: tuple((F.least if i < 2 else F.greatest)(f"{whole}{i}", f"{part}{i}") for i in range(4))
+    a, b = both("a", "s"), both("b", "t")
+    return met.select("node", "axis", "cut", (geom.box_perimeter(a) + geom.box_perimeter(b)).alias("primary"), (geom.box_area(a) + geom.box_area(b)).alias("secondary"), F.coalesce("clips", F.lit(0)).cast("long").alias("clips"))
 
 
 def best_cuts(priced: DataFrame) -> DataFrame:
@@ -85,22 +132,11 @@ def best_cuts(priced: DataFrame) -> DataFrame:
     return priced.groupBy("node").agg(F.min(key).alias("k")).select("node", F.col("k.axis").alias("axis"), F.col("k.cut").alias("cut"), F.col("k.primary").alias("primary"))
 
 
-def prune(rows: DataFrame, cuts: DataFrame) -> DataFrame:
-    """``cuts`` without those whose price is at least, by whole pieces alone, more than what another one costs at most with unclipped pieces."""
-    keep = []
-    for axis, _, lo, hi in AXES:
-        met = rows.join(cuts.where(F.col("axis") == axis), "node")
-        low_in, high_in = F.col(lo) < F.col("cut"), (F.col(hi) > F.col("cut")) | (F.col(lo) >= F.col("cut"))
-        sums = []
-        for tag, low, high in (("l", low_in & ~high_in, high_in & ~low_in), ("u", low_in, high_in)):
-            for side, where in (("a", low), ("b", high)):
-                sums += [F.min(F.when(where, F.col("xlo"))).alias(f"{tag}{side}0"), F.min(F.when(where, F.col("ylo"))).alias(f"{tag}{side}1"), F.max(F.when(where, F.col("xhi"))).alias(f"{tag}{side}2"), F.max(F.when(where, F.col("yhi"))).alias(f"{tag}{side}3")]
-        got = met.groupBy(*cuts.columns).agg(*sums)
-        side = lambda t: geom.box_perimeter(_own([f"{t}{i}" for i in range(4)]))
-        keep.append(got.select(*cuts.columns, (F.coalesce(side("la"), F.lit(0)) + F.coalesce(side("lb"), F.lit(0))).alias("least"), (side("ua") + side("ub")).alias("most")))
-    both = keep[0].unionByName(keep[1])
-    bound = F.min("most").over(Window.partitionBy("node"))
-    return both.withColumn("bound", bound).where(F.col("least") <= F.col("bound")).select(*cuts.columns)
+def prune(swept: DataFrame) -> DataFrame:
+    """Swept cuts without those whose price is at least, by whole pieces alone, more than what another one costs at most with unclipped pieces."""
+    side = lambda t: F.coalesce(geom.box_perimeter(_own([f"{t}{i}" for i in range(4)])), F.lit(0))
+    both = swept.withColumns({"least": side("a") + side("b"), "most": side("c") + side("d")})
+    return both.withColumn("bound", F.min("most").over(Window.partitionBy("node"))).where(F.col("least") <= F.col("bound")).drop("least", "most", "bound")
 
 
 def _apply(rows: DataFrame, best: DataFrame) -> DataFrame:
@@ -119,68 +155,171 @@ def _side_region(bit: int) -> list[Column]:
 
 
 def choose_cuts(rows: DataFrame, min_fill: float, search: str, c: int) -> DataFrame:
-    cuts = candidates(rows, min_fill, search, c)
+    swept = sweep(rows, candidates(rows, min_fill, search, c).select("node", "axis", "cut"))
     if search == "bounded":
-        cuts = prune(rows, cuts)
-    return best_cuts(prices(rows, cuts))
+        swept = stored(prune(swept), "survivors")
+    return best_cuts(prices(rows, swept.select("node", "axis", "cut"), swept))
 
 
-def build_rplus(lines: DataFrame, M: int = 25, min_fill: float = 0.495, search: str = "bounded", c: int = 16) -> TreeIndex:
-    """Leaves that no cut can split at ``min_fill`` are tried at half, a quarter and none of it, and stay over-full if that fails too."""
-    if M < 2 or not 0 < min_fill <= 0.5 or search not in SEARCH:
-        raise ValueError("M is 2 or more, min_fill in (0, 0.5], search exhaustive, bounded or quantile")
-    top = F.lit(GRID).cast("long")
+def split_leaves(lines: DataFrame, M: int, min_fill: float, search: str, c: int, local_rows: int = LOCAL_ROWS) -> tuple[DataFrame, int]:
+    """Pieces (node, line, box, region) of leaves of at most ``M``, and the number of rounds over the whole table. Leaves that no cut can split at ``min_fill`` are tried at half, a quarter and none of it, and stay over-full if that fails too."""
+    top, most = F.lit(GRID).cast("long"), max(M, local_rows)
     live = boxed(lines).withColumns({"node": F.lit(1).cast("long"), "rx0": F.lit(0).cast("long"), "ry0": F.lit(0).cast("long"), "rx1": top, "ry1": top, "fill": F.lit(float(min_fill))})
     live = stored(live, "pieces")
     total, done, rounds = live.count(), [], 0
-    if total <= M:
-        done, live = [live], None
-    while live is not None:
+    while total > most:
         rounds += 1
-        if rounds > min(61, 4 * math.ceil(math.log2(max(2, total))) + 16):
+        if rounds > min(61, 4 * math.ceil(math.log2(total)) + 16):
             raise RuntimeError("splitting did not end")
         best = stored(choose_cuts(live, F.col("fill"), search, c), f"cuts{rounds}")
         stuck = live.join(best.select("node"), "node", "left_anti")
         lower = F.when(F.col("fill") >= min_fill / 2, F.col("fill") / 2).otherwise(F.lit(0.0))
         stay = stuck.where(F.col("fill") == 0)
         again = stuck.where(F.col("fill") > 0).withColumn("fill", lower)
-        split = _apply(live, best).withColumn("fill", F.lit(float(min_fill)))
-        rows = split.unionByName(again).withColumn("size", F.count("*").over(Window.partitionBy("node")))
-        rows = stored(rows, f"round{rounds}")
-        done += [rows.where(F.col("size") <= M).drop("size"), stay]
-        live = rows.where(F.col("size") > M).drop("size")
+        rows = _apply(live, best).withColumn("fill", F.lit(float(min_fill))).unionByName(again)
+        rows = stored(rows.join(rows.groupBy("node").agg(F.count("*").alias("size")), "node"), f"round{rounds}")
+        done += [rows.where(F.col("size") <= most).drop("size"), stay]
+        live = rows.where(F.col("size") > most).drop("size")
         if live.isEmpty():
-            live = None
-    rows = stored(reduce(DataFrame.unionByName, done), "rplus")
-    entries = rows.select(*LINE, *BOX, *REGION, F.col("node").alias("leaf"))
-    nodes, height = _regions_upward(rows, M)
-    return TreeIndex(entries, nodes, height, rounds)
-
-
-def _regions_upward(rows: DataFrame, M: int) -> tuple[DataFrame, int]:
-    """Nodes of all levels: a level's parents are the largest parts of the cut hierarchy with at most ``M`` nodes."""
-    region = [F.min(c).alias(c) if c in ("rx0", "ry0") else F.max(c).alias(c) for c in REGION]
-    box = [F.min("xlo").alias("xlo"), F.min("ylo").alias("ylo"), F.max("xhi").alias("xhi"), F.max("yhi").alias("yhi")]
-    layer = stored(rows.groupBy(F.col("node").alias("node_id")).agg(*box, *region, F.count("*").alias("n")), "leaves")
-    level, out = 0, []
-    while True:
-        if layer.count() <= 1:
-            out.append(layer.withColumns({"level": F.lit(level), "parent": F.lit(None).cast("long")}))
             break
-        depth = F.length(F.bin("node_id")) - 1
-        up = layer.select("node_id", F.explode(F.sequence(F.lit(0), depth)).alias("d")).withColumn("anc", F.call_function("shiftright", F.col("node_id"), F.length(F.bin("node_id")) - 1 - F.col("d")))
-        held = up.groupBy("anc").agg(F.count("*").alias("size"))
-        named = up.join(held, "anc").where(F.col("size") <= M).groupBy("node_id").agg(F.min("anc").alias("parent"))
-        joined = stored(layer.join(named, "node_id"), f"level{level}")
-        out.append(joined.withColumn("level", F.lit(level)))
-        layer = stored(joined.groupBy(F.col("parent").alias("node_id")).agg(*box, *region, F.count("*").alias("n")), f"nodes{level + 1}")
-        level += 1
-    nodes = reduce(DataFrame.unionByName, out)
-    return nodes.select("node_id", "level", "parent", *BOX, "n", *REGION), level
+    rest = reduce(DataFrame.unionByName, done) if done else live
+    names = [x for x in rest.columns if x != "fill"]
+
+    def finish(held: pa.Table) -> pa.Table:
+        col = lambda cs: np.column_stack([held.column(x).to_numpy() for x in cs]).astype(np.int64)
+        seg, box, first = col(LINE[1:]), col(BOX), {x: held.column(x)[0].as_py() for x in ("node", "fill", *REGION)}
+        if held.num_rows > most:  # no cut divides it
+            return held.set_column(held.column_names.index("node"), "node", pa.array(np.full(held.num_rows, first["node"] << 31), pa.int64())).select(names)
+        out = []
+        for i, (rows, own, region) in enumerate(rplus_leaves(seg, box, tuple(first[x] for x in REGION), M, min_fill, first["fill"], search, c)):
+            made = held.take(pa.array(rows)).select([x for x in names if x not in ("node", *BOX, *REGION)])
+            for name, v in [("node", np.full(len(rows), (first["node"] << 31) + i)), *zip(BOX, own.T), *[(x, np.full(len(rows), r)) for x, r in zip(REGION, region)]]:
+                made = made.append_column(name, pa.array(np.ascontiguousarray(v), pa.int64()))
+            out.append(made.select(names))
+        return pa.concat_tables(out)
+
+    return stored(rest.groupBy("node").applyInArrow(finish, rest.select(names).schema), "leaf-pieces"), rounds
+
+
+def build_rplus(lines: DataFrame, M: int = 25, min_fill: float = 0.495, search: str = "bounded", c: int = 16, local_rows: int = LOCAL_ROWS) -> TreeIndex:
+    """``M``: node capacity; ``min_fill``: the least share of a node's entries on either side of a cut. What fits in a task, of ``local_rows`` pieces, is built in one."""
+    if M < 2 or not 0 < min_fill <= 0.5 or search not in SEARCH:
+        raise ValueError("M is 2 or more, min_fill in (0, 0.5], search exhaustive, bounded or quantile")
+    pieces, rounds = split_leaves(lines, M, min_fill, search, c, local_rows)
+    height = 0
+    if pieces.count() <= local_rows:
+        pieces, leaves, height = _grow_in_one_task(pieces, M, min_fill)
+        return _tree(pieces, leaves, height, rounds)
+    leaves = stored(pieces.groupBy(F.col("node").alias("n0")).agg(*[F.first(x).alias(x) for x in REGION]), "leaf-regions")
+    while leaves.select(f"n{height}").distinct().count() > 1:
+        leaves, pieces = _grow(leaves, pieces, height, M, min_fill)
+        height += 1
+    return _tree(pieces, leaves, height, rounds)
+
+
+def _grow_in_one_task(pieces: DataFrame, M: int, min_fill: float) -> tuple[DataFrame, DataFrame, int]:
+    """Pieces, leaf regions with the ids of all levels, and the height, for few pieces; leaves left empty by a downward split keep their region."""
+    fields = ", ".join(f"{x} long" for x in ("id", *LINE, *BOX, *REGION))
+
+    def run(held: pa.Table) -> pa.Table:
+        held = held.sort_by([("node", "ascending"), ("line_id", "ascending")])
+        col = lambda cs: np.column_stack([held.column(x).to_numpy() for x in cs]).astype(np.int64)
+        node, seg, box, own, region = held.column("node").to_numpy(), col(LINE[1:]), col(BOX), col(["id", "line_id"]), col(REGION)
+        starts = np.concatenate(([0], np.nonzero(np.diff(node))[0] + 1, [len(node)]))
+        leaves = [{"ids": [int(node[a])], "region": tuple(region[a].tolist()), "seg": seg[a:b], "box": box[a:b], "line": own[a:b]} for a, b in zip(starts, starts[1:])]
+        numbers = {x["ids"][0]: i + 1 for i, x in enumerate(leaves)}
+        leaves = [x | {"ids": [numbers[x["ids"][0]]]} for x in leaves]
+        made, _, _ = grow(leaves, M, min_fill)
+        out: dict[str, list] = {x: [] for x in ("ids", "id", *LINE, *BOX, *REGION)}
+        for x in made:
+            n = max(1, len(x["seg"]))
+            rows = np.hstack([x["line"], x["seg"], x["box"]]).T.tolist() if len(x["seg"]) else [[None]] * 10
+            out["ids"] += [x["ids"]] * n
+            for name, v in zip(("id", *LINE, *BOX), rows):
+                out[name] += v
+            for name, v in zip(REGION, x["region"]):
+                out[name] += [v] * n
+        return pa.table({k: pa.array(v, pa.list_(pa.int64()) if k == "ids" else pa.int64()) for k, v in out.items()})
+
+    names = ["node", "id", *LINE, *BOX, *REGION]
+    rows = stored(pieces.select(*names).groupBy(F.lit(1).alias("all")).applyInArrow(run, "ids array<long>, " + fields), "grown")
+    height = (rows.select(F.max(F.size("ids"))).first()[0] or 1) - 1
+    ids = [F.get("ids", F.lit(k)).alias(f"n{k}") for k in range(height + 1)]
+    leaves = rows.select(*ids, *REGION).distinct()
+    return rows.where("line_id is not null").select(F.get("ids", F.lit(0)).alias("node"), *names[1:]), leaves, height
+
+
+def upward_cuts(units: DataFrame, min_fill: float) -> DataFrame:
+    """(node, axis, cut): of each node the best cut among its children's edges (``units``: node, region). Children that it straddles count on both sides.
+
+    The regions of a node tile a rectangle, so the perimeters of the two boxes depend on the axis alone; ties go to the cut that
+    straddles fewest children, then to the most even one.
+    """
+    n = units.groupBy("node").agg(F.count("*").alias("n"), F.min("rx0").alias("x0"), F.min("ry0").alias("y0"), F.max("rx1").alias("x1"), F.max("ry1").alias("y1"))
+    out = []
+    for axis, lo, hi, side in ((0, "rx0", "rx1", F.col("y1") - F.col("y0")), (1, "ry0", "ry1", F.col("x1") - F.col("x0"))):
+        edge = units.select("node", F.col(lo).alias("cut"), F.lit(1).alias("begins"), F.lit(0).alias("ends")).unionAll(units.select("node", F.col(hi), F.lit(0), F.lit(1)))
+        per = edge.groupBy("node", "cut").agg(F.sum("begins").alias("begins"), F.sum("ends").alias("ends"))
+        run = Window.partitionBy("node").orderBy("cut")
+        per = per.withColumns({"low": F.coalesce(F.sum("begins").over(run.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)), "gone": F.sum("ends").over(run.rowsBetween(Window.unboundedPreceding, 0))})
+        met = per.where("begins > 0").join(n, "node").select("node", F.lit(axis).alias("axis"), "cut", "n", "low", (F.col("n") - F.col("gone")).alias("high"), side.alias("side"))
+        out.append(met.where((F.col("low") > 0) & (F.col("high") > 0) & (F.col("low") < F.col("n")) & (F.col("high") < F.col("n"))))
+    both = out[0].unionByName(out[1])
+    thin = (F.least("low", "high") < F.greatest(F.lit(1), F.ceil(F.col("n") * min_fill))).cast("int")  # an even cut first, any cut rather than none
+    key = F.struct(thin.alias("thin"), "side", (F.col("low") + F.col("high") - F.col("n")).alias("straddled"), F.abs(F.col("low") - F.col("high")).alias("uneven"), "axis", "cut")
+    return both.groupBy("node").agg(F.min(key).alias("k")).select("node", F.col("k.axis").alias("axis"), F.col("k.cut").alias("cut"))
+
+
+def _grow(leaves: DataFrame, pieces: DataFrame, height: int, M: int, min_fill: float) -> tuple[DataFrame, DataFrame]:
+    """One more level over the nodes n<height>: upward splits until no node has more than ``M`` children, each followed by the downward splits it forces."""
+    own = f"n{height}"
+    leaves = leaves.withColumn("up", F.lit(1).cast("long"))
+    area = [F.min("rx0").alias("rx0"), F.min("ry0").alias("ry0"), F.max("rx1").alias("rx1"), F.max("ry1").alias("ry1")]
+    while True:
+        units = stored(leaves.groupBy(F.col("up").alias("node"), own).agg(*area), "units")
+        over = units.groupBy("node").agg(F.count("*").alias("n")).where(F.col("n") > M).select("node")
+        best = stored(upward_cuts(units.join(over, "node", "left_semi"), min_fill), "upward")
+        if best.isEmpty():
+            return leaves.withColumnRenamed("up", f"n{height + 1}"), pieces
+        lo, hi = F.when(F.col("axis") == 0, F.col("rx0")).otherwise(F.col("ry0")), F.when(F.col("axis") == 0, F.col("rx1")).otherwise(F.col("ry1"))
+        met = leaves.join(best.withColumnRenamed("node", "up"), "up", "left")
+        for k in range(height + 1):  # nodes on the levels below that the cut straddles become two
+            reach = Window.partitionBy("up", f"n{k}")
+            met = met.withColumn(f"cut{k}", F.coalesce((F.min(lo).over(reach) < F.col("cut")) & (F.max(hi).over(reach) > F.col("cut")), F.lit(False)))
+        parts = F.when(F.col("cut").isNull(), F.array(F.lit(-1))).when(F.col("cut0"), F.array(F.lit(0), F.lit(1))).when(lo >= F.col("cut"), F.array(F.lit(1))).otherwise(F.array(F.lit(0)))
+        met = stored(met.withColumn("part", F.explode(parts)), "parted")
+        straddled = met.where("cut0 and part = 0").select(F.col("n0").alias("node"), "axis", "cut")
+        straddled = stored(straddled, "downward")
+        if not straddled.isEmpty():
+            halves = _apply(pieces.withColumn("was", F.col("node")), straddled).withColumn("node", F.xxhash64("was", F.pmod("node", F.lit(2)).cast("int"))).drop("was")
+            pieces = stored(pieces.join(straddled.select("node"), "node", "left_anti").unionByName(halves), "pieces-cut")
+        split, on_x, cut = F.col("part") >= 0, F.col("axis") == 0, F.col("cut")
+        region = {
+            "rx0": F.when(F.col("cut0") & (F.col("part") == 1) & on_x, cut).otherwise(F.col("rx0")), "ry0": F.when(F.col("cut0") & (F.col("part") == 1) & ~on_x, cut).otherwise(F.col("ry0")),
+            "rx1": F.when(F.col("cut0") & (F.col("part") == 0) & on_x, cut).otherwise(F.col("rx1")), "ry1": F.when(F.col("cut0") & (F.col("part") == 0) & ~on_x, cut).otherwise(F.col("ry1")),
+        }
+        ids = {f"n{k}": F.when(F.col(f"cut{k}"), F.xxhash64(f"n{k}", "part")).otherwise(F.col(f"n{k}")) for k in range(height + 1)}
+        ids["up"] = F.when(split, 2 * F.col("up") + F.col("part")).otherwise(F.col("up"))
+        leaves = stored(met.select(*[(ids | region)[c].cast("long").alias(c) for c in [*ids, *REGION]]), "leaf-regions")
+
+
+def _tree(pieces: DataFrame, leaves: DataFrame, height: int, rounds: int) -> TreeIndex:
+    """Nodes of all levels with boxes, regions and numbers of children; a downward split may leave a leaf without a piece, which stays as an empty node."""
+    held = pieces.groupBy(F.col("node").alias("n0")).agg(F.min("xlo").alias("xlo"), F.min("ylo").alias("ylo"), F.max("xhi").alias("xhi"), F.max("yhi").alias("yhi"), F.count("*").alias("n"))
+    full = stored(leaves.join(held, "n0", "left").withColumn("n", F.coalesce("n", F.lit(0))), "tree")
+    ends = [F.min("xlo").alias("xlo"), F.min("ylo").alias("ylo"), F.max("xhi").alias("xhi"), F.max("yhi").alias("yhi"), F.min("rx0").alias("rx0"), F.min("ry0").alias("ry0"), F.max("rx1").alias("rx1"), F.max("ry1").alias("ry1")]
+    out = []
+    for level in range(height + 1):
+        parent = F.first(f"n{level + 1}") if level < height else F.lit(None).cast("long")
+        children = F.sum("n") if not level else F.count_distinct(f"n{level - 1}")
+        layer = full.groupBy(F.col(f"n{level}").alias("node_id")).agg(parent.alias("parent"), *ends, children.alias("n"))
+        out.append(layer.withColumn("level", F.lit(level)).select("node_id", "level", "parent", *BOX, "n", *REGION))
+    entries = pieces.select(*LINE, *BOX, *REGION, F.col("node").alias("leaf"))
+    return TreeIndex(entries, stored(reduce(DataFrame.unionByName, out), "nodes"), height, rounds)
 
 
 def cut_subtree(index: TreeIndex, axis: str, cut: int, region: tuple[int, int, int, int] | None = None) -> DataFrame:
-    """The pieces of ``index`` after one more cut of every leaf region inside ``region`` that straddles it; cut leaves get the ids of their halves."""
+    """The pieces of ``index`` after one more cut of every leaf region inside ``region`` that straddles it; leaf ids are doubled, and the high half of a cut leaf has the next one."""
     number = {"x": 0, "y": 1}[axis]
     lo, hi = (F.col("rx0"), F.col("rx1")) if number == 0 else (F.col("ry0"), F.col("ry1"))
     hit = (lo < cut) & (hi > cut)
@@ -189,21 +328,25 @@ def cut_subtree(index: TreeIndex, axis: str, cut: int, region: tuple[int, int, i
     rows = index.entries.withColumnRenamed("leaf", "node")
     split = rows.where(hit)
     best = split.select("node").distinct().withColumns({"axis": F.lit(number), "cut": F.lit(cut).cast("long")})
-    return rows.where(~hit).unionByName(_apply(split, best)).withColumnRenamed("node", "leaf")
+    return rows.where(~hit).withColumn("node", 2 * F.col("node")).unionByName(_apply(split, best)).withColumnRenamed("node", "leaf")
 
 
-def rplus_faults(index: TreeIndex, M: int) -> DataFrame:
-    """One row of counts that are all zero for a valid tree: siblings that overlap, leaves that do not tile the grid, lines without a piece, pieces outside their region."""
+def rplus_faults(index: TreeIndex, lines: DataFrame, M: int) -> DataFrame:
+    """One row of counts that are all zero for a valid tree: siblings that overlap, area of a level beyond or short of the grid, pieces outside their region, nodes over ``M``, lines without a piece.
+
+    Leaves that no cut can split are over-full and count; inner nodes never may be. Only siblings are met with each other, at most
+    ``M`` by ``M`` a node: nodes of different parents are apart if the parents are.
+    """
     r = lambda p: tuple(F.col(f"{p}{c}") for c in REGION)
-    side = lambda p: index.nodes.select(F.col("node_id").alias(f"{p}id"), F.col("level").alias(f"{p}level"), *[F.col(c).alias(f"{p}{c}") for c in REGION])
-    meet = side("a_").join(side("b_"), (F.col("a_level") == F.col("b_level")) & (F.col("a_id") < F.col("b_id")) & geom.boxes_overlap_open(r("a_"), r("b_")))
-    area = index.leaves().agg(F.sum((F.col("rx1") - F.col("rx0")) * (F.col("ry1") - F.col("ry0"))).alias("tiled"))
+    side = lambda p: index.nodes.where("parent is not null").select(F.col("node_id").alias(f"{p}id"), "level", "parent", *[F.col(c).alias(f"{p}{c}") for c in REGION])
+    meet = side("a_").join(side("b_"), ["level", "parent"]).where((F.col("a_id") < F.col("b_id")) & geom.boxes_overlap_open(r("a_"), r("b_")))
+    area = index.nodes.groupBy("level").agg(F.sum((F.col("rx1") - F.col("rx0")) * (F.col("ry1") - F.col("ry0"))).alias("tiled"))
     out = index.entries.where((F.col("xlo") < F.col("rx0")) | (F.col("ylo") < F.col("ry0")) | (F.col("xhi") > F.col("rx1")) | (F.col("yhi") > F.col("ry1")))
-    thick = index.nodes.where((F.col("level") > 0) & (F.col("n") > M))
+    lost = lines.join(index.entries.select("line_id").distinct(), "line_id", "left_anti")
     return (
         meet.agg(F.count("*").alias("overlapping"))
-        .join(F.broadcast(area.select((F.col("tiled") > GRID * GRID).cast("long").alias("covered_twice"))))
+        .join(F.broadcast(area.agg(F.sum((F.col("tiled") != GRID * GRID).cast("long")).alias("not_tiled"))))
         .join(F.broadcast(out.agg(F.count("*").alias("outside"))))
-        .join(F.broadcast(thick.agg(F.count("*").alias("over_full"))))
+        .join(F.broadcast(index.nodes.agg(F.sum((F.col("n") > M).cast("long")).alias("over_full"))))
+        .join(F.broadcast(lost.agg(F.count("*").alias("lost_lines"))))
     )
-

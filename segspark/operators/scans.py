@@ -27,24 +27,24 @@ def scan(df: DataFrame, value: str, op: str, seg: list[str], pos: list[str], dir
     if op not in OPS:
         raise ValueError(f"op is one of {sorted(OPS)}")
     if not seg:
-        if direction != "up":
-            raise ValueError("a scan over the whole table runs up")
-        return global_scan(df, value, op, pos, inclusive, out)
+        return global_scan(df, value, op, pos, direction, inclusive, out)
     return df.withColumn(out, OPS[op](value).over(_frame(seg, pos, direction, inclusive)))
 
 
-def global_scan(df: DataFrame, value: str, op: str, pos: list[str], inclusive: bool = True, out: str = "scan") -> DataFrame:
+def global_scan(df: DataFrame, value: str, op: str, pos: list[str], direction: str = "up", inclusive: bool = True, out: str = "scan") -> DataFrame:
     """One run over the whole table: two passes and one range shuffle; one row per partition is combined centrally."""
-    if op not in ("sum", "count", "min", "max"):
-        raise ValueError("op is sum, count, min or max")
+    if op not in OPS:
+        raise ValueError(f"op is one of {sorted(OPS)}")
+    frame = _frame(["__p"], pos, direction, inclusive)
     dealt = stored(df.repartitionByRange(*pos).withColumn("__p", F.spark_partition_id()), "dealt")
-    parts = dealt.groupBy("__p").agg(OPS[op](value).alias("__v"))
-    before = Window.orderBy("__q").rowsBetween(Window.unboundedPreceding, -1)
-    merge = {"sum": F.sum, "count": F.sum, "min": F.min, "max": F.max}[op]
+    pick = F.min_by if direction == "up" else F.max_by
+    whole = pick(value, F.when(F.col(value).isNotNull(), F.struct(*pos))) if op == "copy_first" else OPS[op](value)
+    parts = dealt.groupBy("__p").agg(whole.alias("__v"))
+    before = Window.orderBy("__q" if direction == "up" else F.desc("__q")).rowsBetween(Window.unboundedPreceding, -1)
+    merge = {"count": F.sum}.get(op, OPS[op])
     carried = parts.select(F.col("__p").alias("__q"), "__v").select("__q", merge("__v").over(before).alias("__c"))
-    local = OPS[op](value).over(Window.partitionBy("__p").orderBy(*pos).rowsBetween(Window.unboundedPreceding, 0 if inclusive else -1))
-    joined = dealt.withColumn("__l", local).join(F.broadcast(carried), F.col("__p") == F.col("__q"))
-    both = {"min": F.least("__l", "__c"), "max": F.greatest("__l", "__c")}.get(op)
+    joined = dealt.withColumn("__l", OPS[op](value).over(frame)).join(F.broadcast(carried), F.col("__p") == F.col("__q"))
+    both = {"min": F.least("__l", "__c"), "max": F.greatest("__l", "__c"), "copy_first": F.coalesce("__c", "__l")}.get(op)
     if both is None:
         both = F.coalesce("__l", F.lit(0)) + F.coalesce("__c", F.lit(0))
     return joined.withColumn(out, both).drop("__p", "__q", "__l", "__c")

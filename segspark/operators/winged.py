@@ -80,5 +80,6 @@ def vertex_degree(lines: DataFrame) -> DataFrame:
 
 
 def edges_at_vertex(lines: DataFrame, x: int, y: int) -> DataFrame:
-    """Half-edges that leave a vertex, in counter-clockwise order of direction."""
-    return half_edges(lines).where((F.col("vx") == x) & (F.col("vy") == y)).orderBy(F.atan2("dy", "dx"), "side")
+    """(place, side): half-edges that leave a vertex, counted from 1 in counter-clockwise order of direction."""
+    at = Window.orderBy(F.atan2("dy", "dx"), "side")  # the lines of one vertex
+    return half_edges(lines).where((F.col("vx") == x) & (F.col("vy") == y)).select(F.row_number().over(at).cast("long").alias("place"), "side")

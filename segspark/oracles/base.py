@@ -30,8 +30,8 @@ RAIL = _poly(
        1000 + 3500 * (CAST(c_nationkey AS BIGINT) % 5) AS ax, 1000 + 3500 * (CAST(c_nationkey AS BIGINT) // 5) AS ay
        FROM customer WHERE c_mktsegment = 'BUILDING'"""
 )
-# The lattice follows the number of orders, as the folder name does on the Spark side.
-_K = "(SELECT CASE WHEN count(*) < 5000 THEN 16 WHEN count(*) < 50000 THEN 64 ELSE 256 END FROM orders)"
+# The lattice follows the number of orders.
+_K = "(SELECT CASE WHEN count(*) < 5000 THEN 16 WHEN count(*) < 50000 THEN 64 WHEN count(*) < 500000 THEN 256 WHEN count(*) < 5000000 THEN 512 ELSE 1024 END FROM orders)"
 _VX = "s//2 + {i}*s + (73*{i} + 179*{j}) % (s//4) - s//8"
 _VY = "s//2 + {j}*s + (151*{i} + 37*{j}) % (s//4) - s//8"
 _I2, _J2 = "(i + CASE WHEN kind = 1 THEN 0 ELSE 1 END)", "(j + CASE WHEN kind = 0 THEN 0 ELSE 1 END)"

@@ -111,3 +111,25 @@ def touches_window(e: str, box: tuple[int, int, int, int] = WINDOW) -> str:
     x0, y0, x1, y1 = box
     corner = [B.cross(e, f"{x},{y}") for x in (x0, x1) for y in (y0, y1)]
     return f"(least({e}.x1, {e}.x2) <= {x1} AND greatest({e}.x1, {e}.x2) >= {x0} AND least({e}.y1, {e}.y2) <= {y1} AND greatest({e}.y1, {e}.y2) >= {y0} AND least({', '.join(corner)}) <= 0 AND greatest({', '.join(corner)}) >= 0)"
+
+
+def merge_cost(lines: str, b: int) -> str:
+    """(depth, nodes, rows, duplicates, links, fanin) of all merges over a bucket quadtree; depth -1 stands for the leaves. A vertex closes in the deepest block that holds it strictly inside."""
+    strict = lambda c, lo, size: f"{c} > {lo} * {size} AND {c} < ({lo} + 1) * {size}"
+    size = "(16384 >> CAST(depth + 1 AS INTEGER))"
+    inside = " AND ".join(strict(f"{c}{k}", f"c{c}", size) for k in (1, 2) for c in "xy")
+    own = "(16384 >> level)"
+    in_leaf = f"(level = 0 OR ({strict('x', 'bx', own)} AND {strict('y', 'by', own)}))"
+    closes = "CASE " + " ".join(f"WHEN x % {16384 >> k} <> 0 AND y % {16384 >> k} <> 0 THEN {k}" for k in range(13, 0, -1)) + " ELSE 0 END"
+    ends = "SELECT line_id, level, bx, by, x1 AS x, y1 AS y, 0 AS e FROM leaf UNION ALL SELECT line_id, level, bx, by, x2, y2, 1 FROM leaf"
+    return B.quadtree(lines, b) + (
+        f""", up AS (SELECT DISTINCT d AS depth, line_id, x1, y1, x2, y2, bx >> CAST(level - d - 1 AS INTEGER) AS cx, by >> CAST(level - d - 1 AS INTEGER) AS cy FROM leaf, (SELECT unnest(range(14)) AS d) WHERE level >= d + 1),
+        moved AS (SELECT * FROM up WHERE NOT ({inside})),
+        per AS (SELECT depth, cx >> 1 AS px, cy >> 1 AS py, count(*) AS n, count(DISTINCT line_id) AS own, count(DISTINCT cx * 16384 + cy) AS kids FROM moved GROUP BY ALL),
+        spoke AS (SELECT line_id, x, y, e, bool_or({in_leaf}) AS done FROM ({ends}) GROUP BY line_id, x, y, e),
+        wedge AS (SELECT CASE WHEN done THEN -1 ELSE {closes} END AS depth, count(*) AS links FROM spoke GROUP BY 1),
+        work AS (SELECT depth, count(*) AS nodes, sum(n) AS rows, sum(n - own) AS duplicates, max(kids) AS fanin FROM per GROUP BY depth
+                 UNION ALL SELECT -1, count(DISTINCT (level, bx, by)), count(*), 0, 1 FROM leaf)
+        SELECT CAST(work.depth AS BIGINT) AS depth, CAST(nodes AS BIGINT) AS nodes, CAST(rows AS BIGINT) AS rows, CAST(duplicates AS BIGINT) AS duplicates, CAST(coalesce(links, 0) AS BIGINT) AS links, CAST(fanin AS BIGINT) AS fanin
+        FROM work LEFT JOIN wedge ON work.depth = wedge.depth"""
+    )

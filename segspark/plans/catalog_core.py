@@ -8,6 +8,7 @@ from ..functions import geom
 from ..functions.morton import ancestor, block_of, morton, quadkey
 from ..model import LINE
 from ..operators import distance_join as J
+from ..operators import merging as M
 from ..operators import polygons as P
 from ..operators import quadtree as Q
 from ..operators import rplus as RP
@@ -17,7 +18,8 @@ from ..operators import winged as W
 from ..oracles import base as B
 from ..oracles import trees as T
 from . import ledger
-from .catalog import as_long, assignment, line_map, quad, query, rplus, rtree
+from .scratch import stored
+from .catalog import _once, as_long, assignment, line_map, quad, query, rplus, rtree
 
 RADII = (0, 5, 10, 20, 30, 40, 50)
 ROAD, RAIL, PARCEL, STAR, VEC, TRAIL = B.ROAD, B.RAIL, B.PARCEL, B.STAR, B.VEC, B.TRAIL
@@ -67,6 +69,17 @@ def _(spark, d):
     return S.global_scan(road(spark, d), "x1", "sum", ["line_id"]).select("line_id", "scan")
 
 
+@query("q_global_scan_down", f"SELECT line_id, max(y2) OVER (ORDER BY line_id DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS scan FROM ({ROAD})")
+def _(spark, d):
+    return S.scan(road(spark, d), "y2", "max", [], ["line_id"], "down", inclusive=False).select("line_id", "scan")
+
+
+@query("q_global_copy_first", f"SELECT line_id, first_value(CASE WHEN x1 % 7 = 0 THEN x1 END IGNORE NULLS) OVER (ORDER BY line_id ROWS UNBOUNDED PRECEDING) AS scan FROM ({ROAD})")
+def _(spark, d):
+    rows = road(spark, d).withColumn("v", F.when(F.col("x1") % 7 == 0, F.col("x1")))
+    return S.scan(rows, "v", "copy_first", [], ["line_id"]).select("line_id", "scan")
+
+
 @query("q_unshuffle", f"SELECT line_id, CAST(row_number() OVER (PARTITION BY k ORDER BY CASE WHEN x1 >= 8192 THEN 1 ELSE 0 END, line_id) - 1 AS BIGINT) AS new_pos FROM {_RUN}")
 def _(spark, d):
     return S.unshuffle(_runs(spark, d), F.col("x1") >= 8192, ["k"], ["line_id"]).select("line_id", "new_pos")
@@ -316,26 +329,35 @@ def _(spark, d):
     return as_long(RP.prices(rows, RP.candidates(rows, 0.4)).select("axis", "cut", "clips"))
 
 
-_RP_ZERO = "SELECT 0::BIGINT AS overlapping, 0::BIGINT AS covered_twice, 0::BIGINT AS outside, 0::BIGINT AS over_full"
+_RP_ZERO = "SELECT 0::BIGINT AS overlapping, 0::BIGINT AS not_tiled, 0::BIGINT AS outside, 0::BIGINT AS over_full, 0::BIGINT AS lost_lines"
 
 
 @query("q_rp_invariants", _RP_ZERO)
 def _(spark, d):
-    return RP.rplus_faults(rplus(spark, d, "vec", 25), 25)
+    return RP.rplus_faults(rplus(spark, d, "vec", 10), vec(spark, d), 10)
+
+
+@query("q_rp_invariants_bounded", _RP_ZERO)
+def _(spark, d):
+    return RP.rplus_faults(rplus(spark, d, "rail", 5, search="bounded"), rail(spark, d), 5)
 
 
 @query("q_rp_disjoint", "SELECT 0::BIGINT AS overlapping")
 def _(spark, d):
+    """A forced cut of all leaves at x = 8192: pieces of one line share no inner point, so no leaf holds a line twice."""
     cut = RP.cut_subtree(rplus(spark, d, "vec", 25), "x", 8192)
-    regions = cut.select("leaf", *RP.REGION).distinct()
-    a, b = (regions.select(*[F.col(c).alias(f"{p}{c}") for c in regions.columns]) for p in "ab")
-    box = lambda p: tuple(F.col(f"{p}{c}") for c in RP.REGION)
-    return a.join(b, (F.col("aleaf") < F.col("bleaf")) & geom.boxes_overlap_open(box("a"), box("b"))).agg(F.count("*").alias("overlapping"))
+    return cut.groupBy("leaf", "line_id").agg(F.count("*").alias("n")).agg(F.coalesce(F.sum((F.col("n") > 1).cast("long")), F.lit(0)).alias("overlapping"))
+
 
+_HUB = "(SELECT l.* FROM ({star}) l JOIN customer ON line_id = c_custkey WHERE c_nationkey = 12)".replace("{star}", STAR)
 
-@query("q_rp_overflow_star")
+
+@query("q_rp_overflow_star", f"SELECT x2 >= x1 AS east, y2 >= y1 AS north, count(*) AS n FROM {_HUB} GROUP BY ALL HAVING count(*) > 4")
 def _(spark, d):
-    return rplus(spark, d, "star", 25).leaves().where("n > 25").select("node_id", "n")
+    """Spokes of one hub: only cuts through the hub divide them, so each quadrant with more than M spokes is a leaf that cannot split."""
+    hub = line_map(spark, d, "star").join(spark.read.parquet(f"{d}/customer.parquet").where("c_nationkey = 12").select(F.col("c_custkey").alias("line_id")), "line_id", "left_semi")
+    held = RP.build_rplus(stored(hub, "hub"), 4).entries
+    return held.groupBy("leaf").agg(F.bool_and(F.col("x2") >= F.col("x1")).alias("east"), F.bool_and(F.col("y2") >= F.col("y1")).alias("north"), F.count("*").alias("n")).where("n > 4").drop("leaf")
 
 
 @query("q_rp_quantile_quality")
@@ -365,42 +387,43 @@ def _(spark, d):
     return assignment(spark, d)
 
 
-@query("q_poly_bq", _ASSIGN)
-def _(spark, d):
-    return P.polygonize_quadtree(parcel(spark, d))
+def _merging(spark, d, kind: str, capacity: int):
+    """Merges over one index, made once for all queries that read them."""
+    make = {"bq": quad, "rt": rtree, "rp": rplus}[kind]
+    return _once(spark, (d, "merging", kind, capacity), lambda: P.merging_over(make(spark, d, "parcel", capacity)))
 
 
-@query("q_poly_rt", _ASSIGN)
-def _(spark, d):
-    return P.polygonize_rtree(parcel(spark, d), rtree(spark, d, "parcel", 25))
+for _kind in ("bq", "rt", "rp"):
+    for _c in (5, 25, 50):
 
-
-@query("q_poly_rp", _ASSIGN)
-def _(spark, d):
-    return P.polygonize_rplus(parcel(spark, d), rplus(spark, d, "parcel", 25))
+        @query(f"q_poly_{_kind}" if _c == 25 else f"q_poly_{_kind}_{_c}", _ASSIGN)
+        def _(spark, d, kind=_kind, c=_c):
+            return _merging(spark, d, kind, c).assignment()
 
 
 @query("q_poly_flat", _ASSIGN)
 def _(spark, d):
-    return P.polygonize_flat(parcel(spark, d), max_lines=5000)
+    return P.polygonize_flat(parcel(spark, d))
 
 
-@query("q_poly_dups", B.quadtree(PARCEL, 8) + " SELECT line_id, bx >> 1 AS px, by >> 1 AS py, count(*) AS copies FROM leaf WHERE level = 4 GROUP BY ALL HAVING count(*) > 1")
-def _(spark, d):
-    rows = quad(spark, d, "parcel", 8).qedges.where("level = 4").select("line_id", F.shiftright("bx", 1).alias("px"), F.shiftright("by", 1).alias("py"), (2 * F.col("line_id")).alias("left_id"), (2 * F.col("line_id") + 1).alias("right_id"))
-    return P.reconcile_duplicates(rows).where("copies > 1").select("line_id", "px", "py", "copies")
+for _c in (5, 25, 50):
 
+    @query(f"q_poly_merges_bq_{_c}", T.merge_cost(PARCEL, _c))
+    def _(spark, d, c=_c):
+        return M.merge_costs(_merging(spark, d, "bq", c)).drop("updates")
 
-@query("q_apply_updates", f"SELECT 2*line_id AS side, 2*(line_id - line_id % 4) AS face FROM ({PARCEL})")
+
+@query("q_poly_merges_trees")
 def _(spark, d):
-    labels = parcel(spark, d).select((2 * F.col("line_id")).alias("side"), (2 * F.col("line_id")).alias("face"))
-    updates = labels.select(F.col("face").alias("old"), (F.col("face") - 2 * (F.floor(F.col("face") / 2) % 4)).alias("new")).where("old <> new")
-    return P.apply_updates(labels, updates)
+    cost = lambda kind: M.merge_costs(_merging(spark, d, kind, 25)).withColumn("structure", F.lit(kind))
+    return cost("bq").unionByName(cost("rt")).unionByName(cost("rp"))
 
 
-@query("q_border_lines", f"SELECT line_id FROM ({PARCEL}) WHERE x1 % 128 = 0 OR y1 % 128 = 0 OR x2 % 128 = 0 OR y2 % 128 = 0")
+@query("q_compose_renames", _ASSIGN)
 def _(spark, d):
-    return P.border_lines(parcel(spark, d), 7)
+    """Renames of the merges in one chain after another, composed in an order of their own."""
+    m = _merging(spark, d, "bq", 5)
+    return M.compose(m.local, m.renames.orderBy("old"))
 
 
 _TAB = T.face_table(PARCEL)
@@ -448,6 +471,14 @@ def _(spark, d):
     return W.vertex_degree(parcel(spark, d))
 
 
+@query("q_edges_at_vertex", f"WITH v AS (SELECT x1, y1 FROM ({PARCEL}) ORDER BY line_id LIMIT 1) SELECT CAST(row_number() OVER (ORDER BY atan2(dy, dx), side) AS BIGINT) AS place, side FROM ({T.HALF.format(PARCEL)}), v WHERE vx = x1 AND vy = y1")
+def _(spark, d):
+    """The half-edges around the first line's source, counter-clockwise."""
+    m = parcel(spark, d)
+    at = m.orderBy("line_id").select("x1", "y1").first()
+    return W.edges_at_vertex(m, *at)
+
+
 _ORDER = "row_number() OVER (PARTITION BY face_id ORDER BY side)"
 
 
@@ -563,8 +594,7 @@ def _(spark, d):
 def _(spark, d):
     m, a = parcel(spark, d), assignment(spark, d)
     big = P.faces(m, a).orderBy(F.desc("area2"), "face_id").first()["face_id"]
-    border = m.join(P.edges_of_face(a, big), "line_id", "left_semi")
-    return J.quad_leaf_pairs(border, quad(spark, d, "road", 8), 20).select(F.col("target_id").alias("line_id")).distinct()
+    return P.corridor(m, a, big, road(spark, d), 20)
 
 
 def _occupied(lines: str, level: int = 5) -> str:
@@ -598,9 +628,3 @@ def _(spark, d):
 @query("q_cost_tree_join")
 def _(spark, d):
     return spark.createDataFrame([(k, float(v)) for k, v in ledger.tree_join_cost(rtree(spark, d, "rail"), rtree(spark, d, "road"), 10).items()], "counter string, value double")
-
-
-@query("q_cost_merge")
-def _(spark, d):
-    m = parcel(spark, d)
-    return spark.createDataFrame(P.polygonize_by_levels(m, P.closing_in_quadtree(m))[1], "level int, links long, updates long")

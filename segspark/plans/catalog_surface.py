@@ -10,12 +10,13 @@ from pyspark.sql import functions as F
 from ..functions import geom
 from ..functions.sqlfuncs import register_functions
 from ..operators import distance_join as J
+from ..operators import quadtree as Q
 from ..oracles import base as B
 from ..oracles import trees as T
 from ..sources import lineio
 from ..sources.maps import read
 from .catalog import as_long, line_map, quad, query
-from .scratch import scratch_dir, stored
+from .scratch import scratch_dir
 
 for _name, _sql in B.MAPS.items():
 
@@ -369,9 +370,23 @@ def _(spark, d):
     return block_counts(trail(spark, d).select(F.col("x2").alias("x"), F.col("y2").alias("y")), 5)
 
 
-@query("q_bucketed_join", f"SELECT s.line_id AS a, count(*) AS n FROM ({B.RAIL}) s JOIN ({B.ROAD}) t ON {B.within('s', 't', 0)} GROUP BY s.line_id")
-def _(spark, d):
-    pairs = stored(_hits(spark, d, 0), "pairs")
-    return pairs.groupBy(F.col("c_custkey").alias("a")).agg(F.count("*").alias("n"))
+def _cells(lines: str, level: int = 5) -> str:
+    size = 16384 >> level
+    wide = f"SELECT *, unnest(range(least(y1,y2)//{size}, greatest(y1,y2)//{size} + 1)) AS by FROM (SELECT *, unnest(range(least(x1,x2)//{size}, greatest(x1,x2)//{size} + 1)) AS bx FROM ({lines}))"
+    return f"SELECT line_id, bx, by FROM ({wide}) e WHERE {B.in_block('e', f'(e.bx*{size})', f'(e.by*{size})', str(size))}"
+
 
+def bucketed_pairs(spark, d):
+    """Rail and road lines that share a block, from two tables bucketed by block: the join has no exchange."""
+    held = {}
+    for name in ("rail", "road"):
+        path = f"{scratch_dir(spark)}/segspark-bucketed-{uuid.uuid4().hex}/{name}"
+        table = f"segspark_{name}_{uuid.uuid4().hex[:12]}"
+        held[name] = lineio.save_bucketed(Q.at_level(line_map(spark, d, name), 5), table, path)
+    rail = held["rail"].select(F.col("line_id").alias("a"), *Q.BLOCK)
+    return rail.hint("merge").join(held["road"].select(F.col("line_id").alias("b"), *Q.BLOCK), Q.BLOCK).select("a", "b")
 
+
+@query("q_bucketed_join", f"SELECT s.line_id AS a, count(DISTINCT t.line_id) AS n FROM ({_cells(B.RAIL)}) s JOIN ({_cells(B.ROAD)}) t USING (bx, by) GROUP BY s.line_id")
+def _(spark, d):
+    return bucketed_pairs(spark, d).groupBy("a").agg(F.count_distinct("b").alias("n"))

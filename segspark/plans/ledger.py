@@ -6,12 +6,16 @@ import time
 from contextlib import contextmanager
 from dataclasses import dataclass, field
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..model import GRID, LINE
 from ..operators.distance_join import leaf_candidates, node_pairs_bottom_up, node_pairs_top_down
+from ..operators.local import LOCAL_ROWS, rplus_leaves, rtree_paths
 from ..operators.quadtree import BLOCK, QuadIndex
-from ..operators.rtree import TreeIndex, legal_count
+from ..operators.rtree import BOX, TreeIndex, boxed
 
 
 @dataclass
@@ -33,18 +37,37 @@ class CostLedger:
         return spark.createDataFrame(flat, "run string, name string, value string")
 
 
-def exchanges(df: DataFrame) -> int:
-    """Shuffles and broadcasts in the plan of ``df``: the price of a scan here."""
-    text = df._jdf.queryExecution().executedPlan().toString()
-    return text.count("Exchange ")
+#: What one round does to all live rows at once, in units of the scan model: a count, a sort, two running boxes and a minimum for each of
+#: two axes, and the regrouping; a candidate cut of an R+-tree is told to the node, and clips and boxes the node's lines.
+SPLIT_SCANS, CANDIDATE_SCANS = 10, 3
 
 
-#: Windows and aggregations over all live rows that one round of each build takes.
-SCANS_PER_ROUND = {"quadtree": 2, "rtree": 10, "rplus": 8}
+def split_log(lines: DataFrame, structure: str, M: int, min_fill: float, search: str = "exhaustive") -> DataFrame:
+    """(depth, size, candidates, priced, clipped): every split that a build makes, as the build counts it. For maps that fit in a task."""
 
+    def run(held: pa.Table) -> pa.Table:
+        held = held.sort_by("id")
+        col = lambda cs: np.column_stack([held.column(x).to_numpy() for x in cs]).astype(np.int64)
+        log: list = []
+        if structure == "rtree":
+            rtree_paths(held.column("id").to_numpy(), col(BOX), 1, M, min_fill, "perimeter", log)
+        else:
+            for _ in rplus_leaves(col(LINE[1:]), col(BOX), (0, 0, GRID, GRID), M, min_fill, min_fill, search, 16, log):
+                pass
+        names = ["depth", "size", "candidates", "priced", "clipped"]
+        return pa.table({n: pa.array([r[i] for r in log], pa.int64()) for i, n in enumerate(names)})
 
-def scans(structure: str, rounds: int) -> int:
-    return SCANS_PER_ROUND[structure] * rounds
+    if lines.count() > LOCAL_ROWS:
+        raise ValueError(f"split logs are for at most {LOCAL_ROWS} lines")
+    return boxed(lines).groupBy(F.lit(1).alias("all")).applyInArrow(run, "depth long, size long, candidates long, priced long, clipped long")
+
+
+def scans(log: DataFrame, structure: str) -> DataFrame:
+    """(rounds, splits, scans, candidates, priced, clips) of a split log: nodes of one depth split together, so a round lasts as long as its longest list of candidates."""
+    rounds = log.groupBy("depth").agg(F.count("*").alias("splits"), F.max("priced").alias("longest"), F.sum("candidates").alias("candidates"), F.sum("priced").alias("priced"), F.sum("clipped").alias("clips"))
+    cost = F.lit(SPLIT_SCANS) + (F.lit(0) if structure == "rtree" else CANDIDATE_SCANS * F.col("longest"))
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("long")
+    return rounds.agg(F.count("*").alias("rounds"), total("splits").alias("splits"), total(cost).alias("scans"), total("candidates").alias("candidates"), total("priced").alias("priced"), total("clips").alias("clips"))
 
 
 def quad_build_cost(index: QuadIndex) -> DataFrame:
@@ -54,11 +77,6 @@ def quad_build_cost(index: QuadIndex) -> DataFrame:
     return index.blocks.agg(F.count("*").alias("leaves"), F.max("level").cast("long").alias("height")).join(F.broadcast(per))
 
 
-def split_candidates(n: DataFrame, min_fill: float) -> DataFrame:
-    """Positions that a split of each node of size ``n`` tries on both axes."""
-    return n.select("n", (2 * F.greatest(F.lit(0), F.col("n") - 2 * legal_count(F.col("n"), min_fill) + 1)).alias("candidates"))
-
-
 def quad_join_cost(source: DataFrame, index: QuadIndex, r: int) -> DataFrame:
     """(candidate_pairs, leaf_visits): line pairs sent to a test, and source-leaf meetings, of the aligned-leaf join."""
     met = leaf_candidates(source, index, r)

@@ -2,12 +2,18 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+#: The folders that this process has made, for ``forget``.
+_MADE: list[str] = []
+
+
 def scratch_dir(spark: SparkSession) -> str:
     """The shared folder named by spark.checkpoint.dir; one of our own only where that is unset on a single machine."""
     named = spark.conf.get("spark.checkpoint.dir", "") or ""
@@ -18,13 +24,31 @@ def scratch_dir(spark: SparkSession) -> str:
     held = spark.sparkContext._jsc.sc().getCheckpointDir()
     if held.isDefined():
         return held.get().rstrip("/")
-    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="segspark-"))
+    own = tempfile.mkdtemp(prefix="segspark-")
+    atexit.register(shutil.rmtree, own, ignore_errors=True)
+    spark.sparkContext.setCheckpointDir(own)
     return spark.sparkContext._jsc.sc().getCheckpointDir().get().rstrip("/")
 
 
 def stored(df: DataFrame, tag: str) -> DataFrame:
     """``df`` written once to the shared scratch folder and read back: later readers survive lost executors and no work is repeated."""
     path = f"{scratch_dir(df.sparkSession)}/segspark-{uuid.uuid4().hex}/{tag}"
+    _MADE.append(path.rpartition("/")[0])
     schema = df.schema
     df.write.parquet(path)
     return df.sparkSession.read.schema(schema).parquet(path)
+
+
+def forget(spark: SparkSession, since: int = 0) -> int:
+    """Deletes the scratch tables that this process has stored, from the ``since``-th on, and says how many there were: nothing that reads them may be used afterwards."""
+    gone = _MADE[since:]
+    for path in gone:
+        at = spark._jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+    del _MADE[since:]
+    return len(gone)
+
+
+def made() -> int:
+    """How many scratch tables there are now: a mark for ``forget``."""
+    return len(_MADE)

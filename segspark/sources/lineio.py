@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from ..functions.morton import morton
-from ..model import LINE
+from ..model import LINE, valid_lines
 from ..operators.quadtree import BLOCK, QuadIndex
 
 PREFIX_LEVEL = 3
@@ -24,11 +24,12 @@ def from_wkt(rows: DataFrame) -> DataFrame:
     return rows.select("line_id", part(1).alias("x1"), part(2).alias("y1"), part(3).alias("x2"), part(4).alias("y2"))
 
 
-def read_lines(spark: SparkSession, path: str, kind: str = "parquet") -> DataFrame:
-    """A line map from Parquet, ORC, CSV or JSON; the schema is given, never inferred."""
+def read_lines(spark: SparkSession, path: str, kind: str = "parquet", check: bool = False) -> DataFrame:
+    """A line map from Parquet, ORC, CSV or JSON; the schema is given, never inferred. ``check`` refuses repeated ids and points off the grid."""
     if kind not in ("parquet", "orc", "csv", "json"):
         raise ValueError("kind is parquet, orc, csv or json")
-    return spark.read.schema(", ".join(f"{c} long" for c in LINE)).format(kind).option("header", "true").load(path)
+    rows = spark.read.schema(", ".join(f"{c} long" for c in LINE)).format(kind).option("header", "true").load(path)
+    return valid_lines(rows) if check else rows
 
 
 def write_lines(lines: DataFrame, path: str, kind: str = "parquet") -> None:
@@ -55,9 +56,10 @@ def load_index(spark: SparkSession, path: str, b: int, max_level: int = 14) -> Q
     return QuadIndex(qedges.select(*LINE, *BLOCK), blocks.select(*BLOCK, "n", morton(F.col("bx"), F.col("by")).alias("morton"), "overflow"), b, max_level, 0)
 
 
-def save_bucketed(index: QuadIndex, table: str, buckets: int = 8) -> None:
-    """q-edges as a table bucketed by leaf: joins of two such tables on the leaf need no shuffle."""
-    index.qedges.write.bucketBy(buckets, *BLOCK).sortBy(*BLOCK).mode("overwrite").saveAsTable(table)
+def save_bucketed(index: QuadIndex, table: str, path: str, buckets: int = 8) -> DataFrame:
+    """q-edges as a table bucketed by leaf, with its files at ``path``: joins of two such tables on the leaf need no shuffle."""
+    index.qedges.write.bucketBy(buckets, *BLOCK).sortBy(*BLOCK).mode("overwrite").option("path", path).saveAsTable(table)
+    return index.qedges.sparkSession.table(table)
 
 
 class LatticeReader(DataSourceReader):

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-from pathlib import PurePosixPath
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -66,14 +65,14 @@ def m_rail(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _polylines(steps, "key", "line_id")
 
 
-def lattice_size(sf_dir: str) -> int:
-    """Vertices per side of the parcel lattice, by the name of the folder."""
-    return {"sf0.001": 16, "sf0.01": 64}.get(PurePosixPath(sf_dir.rstrip("/")).name, 256)
+def lattice_size(orders: int) -> int:
+    """Vertices per side of the parcel lattice, by the number of orders; 1024 is the most that the grid has room for."""
+    return next((k for most, k in ((5_000, 16), (50_000, 64), (500_000, 256), (5_000_000, 512)) if orders < most), 1024)
 
 
 def m_parcel(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Planar map: edges of a jittered lattice that orders pick, diagonals for urgent ones."""
-    k = lattice_size(sf_dir)
+    k = lattice_size(read(spark, sf_dir, "orders").count())
     s, nh = GRID // k, k * (k - 1)
     ok = _long("o_orderkey")
     urgent = F.col("o_orderpriority") == "1-URGENT"

@@ -46,10 +46,10 @@ def lines_of_users(at: DataFrame) -> DataFrame:
 
 
 def join_stream(lines: DataFrame, index: QuadIndex, r: int, out: str, checkpoint: str):
-    """Arriving lines against a static index; each micro-batch appends its pairs to ``out``."""
+    """Arriving lines against a static index; each micro-batch has a folder of its own in ``out``, which a replay of the batch writes anew."""
 
     def each(batch: DataFrame, number: int) -> None:
-        quad_leaf_pairs(batch, index, r).withColumn("batch", F.lit(number)).write.mode("append").parquet(out)
+        quad_leaf_pairs(batch, index, r).write.mode("overwrite").parquet(f"{out}/batch={number}")
 
     return lines.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

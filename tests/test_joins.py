@@ -70,7 +70,7 @@ def test_rplus_pieces_reconcile(spark, maps):
     rail, _ = maps
     vec = line_map(spark, SF, "vec")
     s, t = RP.build_rplus(rail, 10, 0.3), RP.build_rplus(vec, 25, 0.4, search="quantile")
-    assert set(RP.rplus_faults(t, 25).first().asDict().values()) == {0}
+    assert set(RP.rplus_faults(t, vec, 25).first().asDict().values()) == {0}
     assert pairs(J.tree_pairs(s, t, J.node_pairs_top_down(s, t, 50)[0], 50)) == pairs(J.brute_pairs(rail, vec, 50))
 
 
