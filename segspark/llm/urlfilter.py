@@ -21,9 +21,10 @@ from .common import stored
 
 # The rules of the query, host and path, longest first when they are applied.
 RULES = [("org/", "allow"), ("example.org/es/", "block"), ("example.org/en/1", "block"), ("com/fr/", "allow"), ("com/de/", "block")]
-# The labelled URL table of the query. Names of hosts and sections, in the public reserved domains.
-BLOCKED_NAMES = "cheap-pills casino-bonus free-slots poker-online adult-videos xxx-cams replica-watches payday-loans miracle-diet keygen-crack warez-download click-bait-ads phishing-login ads-server ad-tracker tracking-pixel sports-bets betting-odds casino-royal casino-spins spam-mailer online-pills discount-pills adult-chat free-money free-gifts big-win jackpot-wins link-farm content-farm lottery-winner crypto-doubler fake-passports essay-mill spam-links viagra-shop sex-chat".split()
-ALLOWED_NAMES = "city-library weather-report school-district history-museum open-source recipes-kitchen science-journal public-health city-council music-archive garden-club chess-society travel-notes news-daily math-course language-forum film-review poetry-page railway-map birdwatch".split()
+# The words of the labelled URL table, general terms of unwanted and of wanted sites, and words that both kinds of name share.
+UNWANTED = "casino poker slots betting bets jackpot lottery roulette pills viagra pharmacy steroids adult xxx porn cams escort warez keygen crack torrent phishing spam scam malware payday loans replica counterfeit ads adserver tracker popup clickbait linkfarm doorway".split()
+WANTED = "library museum school university college journal news weather health hospital science garden travel music history recipes kitchen sports books film theatre council parish railway airport maps forum wiki archive art chess birds mountain river bakery".split()
+SHARED = "online best my the shop club site world top city royal live".split()
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 BUCKETS = 16384
 GRAMS = (3, 4)
@@ -31,7 +32,7 @@ MAX_LABELLED = 800
 STEPS = 30
 RATE = 1.0
 RIDGE = 0.1
-BLOCK_FROM = 0.3
+BLOCK_FROM = 0.65
 
 
 def host_of(url: Column) -> Column:
@@ -57,13 +58,17 @@ def rule_of(host: Column, path: Column, rules: list[tuple[str, str]]) -> tuple[C
 def features(host: Column, path: Column, buckets: int = BUCKETS, grams: tuple[int, ...] = GRAMS) -> Column:
     """The distinct buckets of the character n-grams of host and path, each within its own marks."""
 
+    def gram_at(chars: Column, tag: str, n: int):
+        """A function of the place alone: a further parameter would be taken for the index."""
+        return lambda i: F.pmod(F.xxhash64(F.lit(tag), F.array_join(F.slice(chars, i + 1, F.lit(n)), "")), F.lit(buckets)).cast("int")
+
     def of(part: Column, tag: str) -> Column:
         chars = F.regexp_extract_all(F.concat(F.lit("^"), part, F.lit("$")), F.lit("(?s)."), F.lit(0))
         found = []
         for n in grams:
             last = F.size(chars) - n
             at = F.when(last >= 0, F.sequence(F.lit(0), last)).otherwise(F.array().cast("array<int>"))
-            found.append(F.transform(at, lambda i, n=n: F.pmod(F.xxhash64(F.lit(tag), F.array_join(F.slice(chars, i + 1, F.lit(n)), "")), F.lit(buckets)).cast("int")))
+            found.append(F.transform(at, gram_at(chars, tag, n)))
         return F.concat(*found)
 
     return F.array_distinct(F.concat(of(host, "h"), of(path, "p")))
@@ -112,21 +117,18 @@ def judge(pages: DataFrame, labelled: DataFrame, rules: list[tuple[str, str]], i
 
 
 def labelled_by_name(spark: SparkSession) -> DataFrame:
-    """(url, blocked) of the small labelled table: each name as a host, among subdomains, domains and sections that both kinds share."""
+    """(url, blocked) of the small labelled table: each word alone and beside words that both kinds share, among subdomains, domains and sections that both share."""
     subs, tops, ends = ("", "www.", "m.", "blog."), ("com", "net", "org"), ("/en/{}", "/de/{}/", "/fr/{}.html", "/es/{}?page=2", "/{}", "/")
     rows = []
-    for blocked, names in ((1, BLOCKED_NAMES), (0, ALLOWED_NAMES)):
-        for i, name in enumerate(names):
-            for k in range(6):
-                rows.append((f"http://{subs[(i + k) % 4]}{name}.example.{tops[(i + k) % 3]}{ends[k].format(37 * i + k)}", blocked))
+    for blocked, words in ((1, UNWANTED), (0, WANTED)):
+        for i, word in enumerate(words):
+            for k in range(5):
+                other = SHARED[(5 * i + k) % len(SHARED)]
+                name = (word, f"{word}-{other}", f"{other}-{word}", f"{other}{word}", f"{word}{other}")[k]
+                rows.append((f"http://{subs[(i + k) % 4]}{name}.example.{tops[(i + k) % 3]}{ends[(i + k) % 6].format(37 * i + k)}", blocked))
     return spark.createDataFrame(rows, "url string, blocked int")
 
 
-def taken_as_allowed(pages: DataFrame, most: int = MAX_LABELLED // 2, url_col: str = "url") -> DataFrame:
-    """(url, 0) of at most ``most`` distinct URLs, those with the smallest hash: most of a crawl is fit to keep, and the few that are not weigh little."""
-    return pages.select(F.col(url_col).cast("string").alias("url")).where("url is not null").distinct().orderBy(F.xxhash64("url"), "url").limit(most).select("url", F.lit(0).alias("blocked"))
-
-
 def op7_urlfilter(spark, sf_dir: str) -> DataFrame:
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url")
-    return judge(pages, labelled_by_name(spark).union(taken_as_allowed(pages)), RULES)
+    return judge(pages, labelled_by_name(spark), RULES)

@@ -45,11 +45,24 @@ def test_url_rules_and_parts(spark):
 
 
 def test_url_model_on_hosts_it_never_saw(spark):
-    """Hosts that the labelled table lacks: most plain ones pass, and those with blocked words mostly do not."""
-    found = urlfilter.op7_urlfilter(spark, "/root/testdata/sf0.1").where("rule is null")
+    """Only hosts without a URL in the labelled table count: most plain ones pass, and many of those with unwanted words do not."""
+    sf = "/root/testdata/sf0.1"
+    seen = urlfilter.labelled_by_name(spark).select(urlfilter.host_of(F.col("url")).alias("host")).distinct()
+    found = urlfilter.op7_urlfilter(spark, sf).where("rule is null and host <> ''").join(seen, "host", "left_anti").cache()
     bad = F.col("host").rlike("casino|spam|pills|bets|adult|ads-")
     rate = lambda c, v: found.where(c).agg(F.avg((F.col("verdict") == v).cast("int"))).first()[0]
-    assert rate(~bad, "allow") > 0.97 and rate(bad, "block") > 0.4
+    assert found.where(bad).count() > 50 and rate(~bad, "allow") > 0.95 and rate(bad, "block") > 0.8
+
+
+def test_url_model_on_words_it_never_saw(spark):
+    """Trained without every third word, it still tells names with those words apart better than chance; what it knows is mostly its words."""
+    labelled = urlfilter.labelled_by_name(spark).withColumn("host", urlfilter.host_of(F.col("url")))
+    out = "|".join([*urlfilter.UNWANTED[::3], *urlfilter.WANTED[::3]])
+    pages = labelled.where(F.col("host").rlike(out)).withColumn("page_id", F.lit(1))
+    got = urlfilter.judge(pages.select("page_id", "url", "blocked"), labelled.where(~F.col("host").rlike(out)), [])
+    got = got.join(pages.select("host", "blocked").distinct(), "host").groupBy("blocked").agg(F.avg("score").alias("s")).collect()
+    score = {r["blocked"]: r["s"] for r in got}
+    assert score[1] > score[0]
 
 
 def test_warc_round_trip(spark):
