@@ -17,7 +17,6 @@ repeated documents give repeated rows; null ids are carried; other columns are i
 from __future__ import annotations
 
 import re
-from bisect import bisect_right
 
 import numpy as np
 import pyarrow as pa

@@ -3,7 +3,8 @@
 Every partition packs its pieces by best-fit decreasing and compares the number of sequences with the best of
 several dual-feasible lower bounds of its own pieces. A partition that meets its bound keeps its sequences, but for
 its least filled one; a partition with a gap gives up all sequences that are not full. What is given up is dealt anew
-to fewer partitions and packed again, until one partition holds the rest or a round saves nothing.
+to fewer partitions and packed again, until one partition holds the rest or ``MAX_ROUNDS`` rounds are done; by then what is
+packed anew is the partitions' least filled sequences, at most one each.
 
 Cases: a null text is empty and gives one piece, the end mark alone; a document longer than the limit is cut into
 full pieces, of which the first may be shorter; null and repeated ids are carried along as they are; an empty table
