@@ -112,11 +112,11 @@ def banded_distance(longer: Column, shorter: Column, threshold: int) -> Column:
 def edit_links(lines: DataFrame, threshold: int) -> DataFrame:
     """Pairs (a, b) of hashes of lines within ``threshold`` edits. ``lines``: (h, line), each line once."""
     sized = lines.withColumn("size", F.char_length("line"))
-    keys = [F.struct(k.alias("key"), F.lit(probe).alias("probe")) for probe, some in ((False, index_keys(threshold)), (True, probe_keys(threshold))) for k in some]
-    rows = sized.select("h", word_parity(F.col("line")).alias("parity"), F.array(*keys).alias("g")).select("h", "parity", F.explode("g").alias("g"))
-    rows = rows.select(F.col("g.key").alias("key"), F.col("g.probe").alias("probe"), "h", "parity")
-    left = rows.where("not probe").select("key", F.col("h").alias("a"), F.col("parity").alias("pa"))
-    right = rows.select(F.col("key").alias("key_b"), "probe", F.col("h").alias("b"), F.col("parity").alias("pb"))
+    own, sought = index_keys(threshold), probe_keys(threshold)
+    sized = sized.select("h", "line", "size", word_parity(F.col("line")).alias("parity"))
+    left = sized.select("h", "parity", F.explode(F.array(*own)).alias("key")).select("key", F.col("h").alias("a"), F.col("parity").alias("pa"))
+    # The first keys are the line's own segments, which meet each pair of lines from both sides.
+    right = sized.select("h", "parity", F.posexplode(F.array(*own, *sought)).alias("at", "key")).select(F.col("key").alias("key_b"), (F.col("at") >= len(own)).alias("probe"), F.col("h").alias("b"), F.col("parity").alias("pb"))
     met = left.join(
         right,
         (F.col("key") == F.col("key_b"))
