@@ -50,7 +50,7 @@ def test_faces_by_every_method(spark):
     truth = {tuple(r) for r in P.polygonize(m).collect()}
     ids = {i for r in truth for i in r[1:]}
     assert len(ids) == 90
-    for found in (P.polygonize_over(build_quadtree(m, 8)), P.polygonize_flat(m), P.polygonize_over(RT.build_rtree(m, 25))):
+    for found in (P.polygonize_over(Q.build_quadtree(m, 8)), P.polygonize_flat(m), P.polygonize_over(RT.build_rtree(m, 25))):
         assert {tuple(r) for r in found.select("line_id", "left_id", "right_id").collect()} == truth
     table = P.faces(m, P.polygonize(m))
     row = table.agg(F.sum("area2"), F.sum((F.col("area2") > 0).cast("int")), F.sum((F.col("area2") < 0).cast("int")), F.max("n_sides")).first()
