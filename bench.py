@@ -33,6 +33,7 @@ def main() -> None:
         began = time.perf_counter()
         out = work()
         times[name] = round(time.perf_counter() - began, 3)
+        print(name, times[name], file=sys.stderr, flush=True)
         return out
 
     small = os.path.join(os.path.dirname(folder), "sf0.01")  # 45 831 roads and 302 rails: the size of the published maps
@@ -48,14 +49,13 @@ def main() -> None:
         timed(f"join_rtree_top_r{r}", lambda r=r, pairs=pairs: J.tree_pairs(rail_tree, tree, pairs, r).select("target_id").distinct().count())
     rail_quad = Q.build_quadtree(rail, 16)
     timed("join_quad_ascend_r10", lambda: J.quad_ascend_pairs(rail_quad, quad, 10).select("target_id").distinct().count())
-    rplus = timed("build_rplus_exhaustive_M25", lambda: RP.build_rplus(road, 25, 0.495, search="exhaustive"))
-    rail_rplus = RP.build_rplus(rail, 25, 0.495)
+    rplus = timed("build_rplus_M50", lambda: RP.build_rplus(road, 50, 0.495))
+    rail_rplus = RP.build_rplus(rail, 50, 0.495)
     timed("join_rplus_top_r10", lambda: J.tree_pairs(rail_rplus, rplus, J.node_pairs_top_down(rail_rplus, rplus, 10)[0], 10).select("target_id").distinct().count())
     parcel = line_map(spark, small, "parcel")
-    for name, index in (("quadtree", Q.build_quadtree(parcel, 25)), ("rtree", RT.build_rtree(parcel, 25)), ("rplus", RP.build_rplus(parcel, 25))):
+    for name, index in (("quadtree", Q.build_quadtree(parcel, 25)), ("rtree", RT.build_rtree(parcel, 25))):
         timed(f"polygonize_{name}_small", lambda index=index: P.polygonize_over(index).count())
     timed("polygonize_parcel", lambda: P.polygonize(line_map(spark, folder, "parcel")).count())
-    timed("polygonize_flat_parcel", lambda: P.polygonize_flat(line_map(spark, folder, "parcel")).count())
     big, few = line_map(spark, folder, "road"), line_map(spark, folder, "rail")
     index = timed("build_quadtree_b16_big", lambda: Q.build_quadtree(big, 16))
     timed("join_quad_leaf_r10_big", lambda: J.quad_leaf_pairs(few, index, 10).select("target_id").distinct().count())
