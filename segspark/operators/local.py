@@ -10,6 +10,8 @@ import math
 
 import numpy as np
 
+from ..model import GRID
+
 LOCAL_ROWS = 200_000
 NONE = 1 << 40
 
@@ -178,6 +180,41 @@ def rplus_leaves(seg: np.ndarray, box: np.ndarray, region: tuple, M: int, min_fi
             work += [(rows[low[0]], low[1], depth + 1, tuple(a), min_fill), (rows[high[0]], high[1], depth + 1, tuple(b), min_fill)]
 
 
+def in_blocks(seg: np.ndarray, level: int, bx: np.ndarray, by: np.ndarray) -> np.ndarray:
+    """Which lines are in their block, by the rule of ``geom.line_in_box``."""
+    size = GRID >> level
+    xlo, ylo, xhi, yhi = bx * size, by * size, (bx + 1) * size, (by + 1) * size
+    ax, ay, cx, cy = seg.T
+    left, right, low, high = np.minimum(ax, cx), np.maximum(ax, cx), np.minimum(ay, cy), np.maximum(ay, cy)
+    flat_x, flat_y = ax == cx, ay == cy
+    in_x = (left < xhi) & np.where(flat_x, left >= xlo, right > xlo)
+    in_y = (low < yhi) & np.where(flat_y, low >= ylo, high > ylo)
+    sides = np.stack([(cx - ax) * (y - ay) - (cy - ay) * (x - ax) for x in (xlo, xhi) for y in (ylo, yhi)])
+    return in_x & in_y & (flat_x | flat_y | ((sides.min(axis=0) < 0) & (sides.max(axis=0) > 0)))
+
+
+def quad_leaves(seg: np.ndarray, level: int, bx: int, by: int, b: int, max_level: int, limit: int) -> list[tuple]:
+    """(rows, level, bx, by, lines in that block) of the leaves below one block, all blocks of a level at once. Above ``limit`` rows it stops after
+    the level it is at, and blocks over ``b`` are left to be split further."""
+    rows, x, y, out, held, first = np.arange(len(seg)), np.full(len(seg), bx, np.int64), np.full(len(seg), by, np.int64), [], 0, True
+    while True:
+        _, at, n = np.unique(x << 32 | y, return_inverse=True, return_counts=True)
+        n = n[at]
+        over = (n > b) & (level < max_level)
+        if not over.any() or (held + len(rows) > limit and not first):
+            return [*out, (rows, level, x, y, n)]
+        out.append((rows[~over], level, x[~over], y[~over], n[~over]))
+        held += len(rows) - int(over.sum())
+        rows, x, y = rows[over], x[over], y[over]
+        level, first = level + 1, False
+        kids = []
+        for i, j in ((0, 0), (0, 1), (1, 0), (1, 1)):
+            kx, ky = 2 * x + i, 2 * y + j
+            hit = in_blocks(seg[rows], level, kx, ky)
+            kids.append((rows[hit], kx[hit], ky[hit]))
+        rows, x, y = (np.concatenate(k) for k in zip(*kids))
+
+
 def upward_cut(regions: np.ndarray, min_fill: float) -> tuple[int, int] | None:
     """The best cut of a node among its children's low edges: the shorter new side, then fewest children straddled, then the most even."""
     n, best = len(regions), None

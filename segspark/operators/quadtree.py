@@ -2,7 +2,8 @@
 
 A block's address is arithmetic, so the tree is a set of (level, bx, by) rows and a set of (line, block) rows; a block splits if its
 own count exceeds ``b``, so the shape depends on nothing else, and a round may look several levels ahead. Each round
-is one count per block with map-side combine and one join of the counts back; only blocks over capacity go on.
+is one count per block with map-side combine and one join of the counts back; only blocks over capacity go on. Blocks of at most
+``local_rows`` lines are finished in one task each, so the number of rounds follows the map's size over that number, not its depth.
 """
 
 from __future__ import annotations
@@ -10,6 +11,8 @@ from __future__ import annotations
 from dataclasses import dataclass
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -17,6 +20,7 @@ from ..functions import geom
 from ..functions.morton import morton
 from ..model import LINE, MAX_LEVEL, require_schema
 from ..plans.scratch import stored
+from .local import LOCAL_ROWS, quad_leaves
 
 BLOCK = ["level", "bx", "by"]
 BROADCAST_BLOCKS = 1_000_000
@@ -71,20 +75,36 @@ def descend(live: DataFrame, at: int, steps: int, split: str) -> DataFrame:
     return rows
 
 
-def build_quadtree(lines: DataFrame, b: int = 8, max_level: int = MAX_LEVEL, step: int = 2, split: str = "four_way") -> QuadIndex:
-    """``step`` 1 is the level-synchronous build; a larger step takes that many levels in one round."""
-    if b < 1 or not 0 <= max_level <= MAX_LEVEL or step < 1:
-        raise ValueError("b and step are 1 or more, max_level 0 to 14")
+def _finished(rows: DataFrame, b: int, max_level: int, limit: int) -> DataFrame:
+    """The leaves below each block of ``rows``, a block in a task; a block whose rows grow beyond ``limit`` comes back part split."""
+    names = [*LINE, *BLOCK, "n"]
+
+    def finish(held: pa.Table) -> pa.Table:
+        own = np.column_stack([held.column(c).to_numpy() for c in LINE])
+        level, bx, by = (held.column(c)[0].as_py() for c in BLOCK)
+        parts = [np.column_stack((own[r], np.full(len(r), lv), x, y, n)) for r, lv, x, y, n in quad_leaves(own[:, 1:], level, bx, by, b, max_level, limit)]
+        made = np.concatenate(parts)
+        return pa.table({c: pa.array(made[:, i], pa.int32() if c == "level" else pa.int64()) for i, c in enumerate(names)})
+
+    schema = ", ".join(f"`{c}` {'int' if c == 'level' else 'long'}" for c in names)
+    return rows.select(names).groupBy(*BLOCK).applyInArrow(finish, schema)
+
+
+def build_quadtree(lines: DataFrame, b: int = 8, max_level: int = MAX_LEVEL, step: int = 2, split: str = "four_way", local_rows: int = LOCAL_ROWS) -> QuadIndex:
+    """``step`` 1 is the level-synchronous build; a larger step takes that many levels in one round. With ``local_rows`` 0 all is done by rounds."""
+    if b < 1 or not 0 <= max_level <= MAX_LEVEL or step < 1 or local_rows < 0:
+        raise ValueError("b and step are 1 or more, max_level 0 to 14, local_rows 0 or more")
     require_schema(lines, LINE, "a line map")
     live = lines.select(*[F.col(c).cast("long").alias(c) for c in LINE], F.lit(0).alias("level"), F.lit(0).cast("long").alias("bx"), F.lit(0).cast("long").alias("by"))
     live = stored(live, "lines")
     total = live.count()
     first = live.withColumn("n", F.lit(total).cast("long"))
+    done, small, rounds, at = [], [], 0, 0
     if total <= b or max_level == 0:
-        done = [first]
-        rounds = 0
+        done.append(first)
+    elif total <= local_rows:
+        small.append(first)
     else:
-        done, rounds, at = [], 0, 0
         while True:
             ahead = min(step, max_level - at)
             rows = stored(descend(live, at, ahead, split), f"descended{rounds}")
@@ -103,9 +123,19 @@ def build_quadtree(lines: DataFrame, b: int = 8, max_level: int = MAX_LEVEL, ste
             done.append(found.where(frozen))
             if at == max_level:
                 break
-            live = found.where(~frozen).drop("n")
+            if local_rows:
+                small.append(found.where(~frozen & (F.col("n") <= local_rows)))
+            live = found.where(~frozen & (F.col("n") > local_rows)).drop("n")
             if live.isEmpty():
                 break
+    if small:
+        open_blocks = (F.col("n") > b) & (F.col("level") < max_level)
+        left = reduce(DataFrame.unionByName, small)
+        while not left.isEmpty():
+            rounds += 1
+            found = stored(_finished(left, b, max_level, 2 * local_rows), f"finished{rounds}")
+            done.append(found.where(~open_blocks))
+            left = found.where(open_blocks)
     rows = reduce(DataFrame.unionByName, done)
     blocks = rows.groupBy(*BLOCK).agg(F.count("*").alias("n")).withColumns({"morton": morton(F.col("bx"), F.col("by")), "overflow": F.col("n") > b})
     return QuadIndex(rows.drop("n"), blocks, b, max_level, rounds)

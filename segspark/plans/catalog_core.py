@@ -210,17 +210,17 @@ def _(spark, d):
 
 @query("q_bq_two_stage", B.quadtree(ROAD, 32) + " SELECT line_id, CAST(level AS BIGINT) AS level, bx, by FROM leaf")
 def _(spark, d):
-    return as_long(quad(spark, d, "road", 32, split="two_stage", step=1).qedges.select("line_id", "level", "bx", "by"))
+    return as_long(quad(spark, d, "road", 32, split="two_stage", step=1, local_rows=0).qedges.select("line_id", "level", "bx", "by"))
 
 
 @query("q_bq_multilevel", _leaves(ROAD, 16))
 def _(spark, d):
-    return _blocks(quad(spark, d, "road", 16, step=5))
+    return _blocks(quad(spark, d, "road", 16, step=5, local_rows=0))
 
 
 @query("q_bq_level_synchronous", _leaves(RAIL, 8))
 def _(spark, d):
-    return _blocks(quad(spark, d, "rail", 8, step=1))
+    return _blocks(quad(spark, d, "rail", 8, step=1, local_rows=0))
 
 
 @query("q_bq_overflow_star", _leaves(STAR, 8))

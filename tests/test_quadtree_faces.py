@@ -26,7 +26,7 @@ def test_documented_shapes(spark, b, want):
 def test_variants_build_the_same_tree(spark):
     rail = line_map(spark, SF, "rail")
     base = {tuple(r) for r in Q.build_quadtree(rail, 4).qedges.select("line_id", "level", "bx", "by").collect()}
-    for how in ({"step": 1}, {"step": 4}, {"split": "two_stage", "step": 1}):
+    for how in ({"step": 1, "local_rows": 0}, {"step": 4, "local_rows": 0}, {"split": "two_stage", "step": 1, "local_rows": 0}, {"local_rows": 10}, {"step": 1, "local_rows": 6}):
         assert {tuple(r) for r in Q.build_quadtree(rail, 4, **how).qedges.select("line_id", "level", "bx", "by").collect()} == base
 
 
