@@ -52,12 +52,14 @@ _RP_TRIED = " UNION ALL ".join(f"SELECT CAST({f} AS DOUBLE) AS fill, 'rplus' AS
 
 @query("q_w2_first_candidates", f"{_RT_TRIED} UNION ALL {_RP_TRIED}")
 def _(spark, d):
-    """The candidates that the first split of each build has tried, by least occupancy."""
+    """The candidates that the first split of each build has, by least occupancy; at a capacity of all lines but one there is no further split."""
+    vec = line_map(spark, d, "vec")
+    capacity = max(1, vec.count() - 1)
     out = []
     for f in FILLS:
         for structure in ("rtree", "rplus"):
-            log = ledger.split_log(line_map(spark, d, "vec"), structure, 25, f)
-            out.append(log.where("depth = 0").orderBy("size").limit(1).select(F.lit(f).alias("fill"), F.lit(structure).alias("structure"), "candidates"))
+            log = ledger.split_log(vec, structure, capacity, f, "bounded")
+            out.append(log.agg(F.max("candidates").alias("candidates")).select(F.lit(f).alias("fill"), F.lit(structure).alias("structure"), "candidates"))
     return _all(out)
 
 
