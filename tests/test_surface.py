@@ -37,3 +37,13 @@ def test_scratch_is_deleted(spark):
     kept = scratch.stored(spark.range(3).toDF("a"), "kept")
     path = kept.inputFiles()[0].removeprefix("file:").rpartition("/")[0]
     assert os.path.isdir(path) and scratch.forget(spark, mark) == 1 and not os.path.exists(path)
+
+
+def test_trail_places_are_not_rounded_up(spark, tmp_path):
+    """A place just below a whole number stays below it: of a span of 2 ** 34 us, one us short of a third of the way."""
+    span = 3 * 2**34
+    rows = [(i, 1, "view", us, 1.0) for i, us in enumerate((0, span // 3 - 1, span // 3, span))]
+    frame = spark.createDataFrame(rows, "event_id long, user_id long, event_type string, us long, value double")
+    frame.selectExpr("event_id", "user_id", "event_type", "timestamp_micros(us) AS ts", "value").write.parquet(f"{tmp_path}/events.parquet")
+    got = {r["line_id"]: r["x2"] for r in maps.m_trail(spark, str(tmp_path)).collect()}
+    assert got == {1: 5460, 2: 5461, 3: 16383}
