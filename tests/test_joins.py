@@ -103,3 +103,36 @@ def test_bad_arguments(maps):
         J.brute_pairs(rail, road, 0, limit=10)
     with pytest.raises(ValueError):
         Q.build_quadtree(road, 0)
+
+
+def test_aligned_blocks_give_every_pair_once(maps, spark):
+    """No distinct follows the join: each pair has to come out once, whatever the level, also for lines on the far border."""
+    rail, road = maps
+    for r in (0, 10):
+        truth = sorted(pairs(J.brute_pairs(rail, road, r)))
+        for level in (None, 5):
+            for broadcast in (0, 10**6):
+                assert sorted(tuple(x) for x in J.aligned_pairs(rail, road, r, level, broadcast).collect()) == truth
+    random.seed(5)
+    at = lambda: random.choice([0, 1024, 4096, 16383, 16384])
+    rows = [(i, *e) for i, e in enumerate((at(), at(), at(), at()) for _ in range(80)) if e[:2] != e[2:]]
+    a, b = spark.createDataFrame(rows[:30], SCHEMA), spark.createDataFrame(rows[30:], SCHEMA)
+    for r in (0, 7, 2000):
+        for broadcast in (0, 10**6):
+            assert sorted(tuple(x) for x in J.aligned_pairs(a, b, r, 3, broadcast).collect()) == sorted(pairs(J.brute_pairs(a, b, r)))
+    assert pairs(J.leaf_join(rail, road, 10, limit=100)) == pairs(J.brute_pairs(rail, road, 10))
+
+
+def test_large_joins_need_no_index(maps, monkeypatch):
+    rail, road = maps
+    monkeypatch.setattr(J, "build_quadtree", lambda *a, **k: pytest.fail("an index was built"))
+    plan = J.leaf_join(rail, road, 10, limit=100)._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" not in plan and "Cartesian" not in plan and "Aggregate" not in plan
+
+
+def test_anti_join_beyond_the_limit_of_brute_force(spark, maps, monkeypatch):
+    import __spark_entry__ as entry
+
+    monkeypatch.setattr(J.brute_pairs, "__defaults__", (10,))
+    monkeypatch.setattr(J.choose_strategy, "__defaults__", (10,))
+    assert entry.queries()["q_join_anti_r10"](spark, SF).count() == maps[1].count() - 21
