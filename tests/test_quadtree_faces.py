@@ -1,10 +1,12 @@
 """Bucket quadtree shapes, edge cases, and faces by every method."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from segspark.operators import polygons as P
 from segspark.operators import quadtree as Q
+from segspark.operators.local import quad_counts
 from segspark.operators import rtree as RT
 from segspark.operators import scans as S
 from segspark.operators import winged as W
@@ -81,3 +83,15 @@ def test_global_scan_equals_window(spark):
         total += r["x1"]
     got = {r["line_id"]: r["scan"] for r in S.global_scan(rows, "x1", "sum", ["line_id"], inclusive=False).collect()}
     assert got == out
+
+
+def test_blocks_are_counted_without_an_index(spark):
+    """The same leaves and counts as of the built tree, for blocks that fit in a task, that are split in parts there, or that a coarse level leaves whole."""
+    lines = line_map(spark, SF, "rail")
+    want = {tuple(r) for r in Q.build_quadtree(lines, 4).blocks.select("level", "bx", "by", "n", "overflow").collect()}
+    for local_rows in (16, 10**6):
+        blocks, n = Q.count_blocks(lines, 4, local_rows=local_rows)
+        assert n == lines.count() and sorted(tuple(r) for r in blocks.select("level", "bx", "by", "n", "overflow").collect()) == sorted(want)
+    seg = np.array([list(r)[1:5] for r in lines.select("line_id", "x1", "y1", "x2", "y2").collect()], np.int64)
+    assert {(*r, r[3] > 4) for r in map(tuple, quad_counts(seg, 0, 0, 0, 4, 14, 8).tolist())} == want
+    assert Q.block_stats(blocks, n).first().asDict() == Q.quad_stats(Q.build_quadtree(lines, 4)).first().asDict()
