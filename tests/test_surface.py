@@ -47,3 +47,13 @@ def test_trail_places_are_not_rounded_up(spark, tmp_path):
     frame.selectExpr("event_id", "user_id", "event_type", "timestamp_micros(us) AS ts", "value").write.parquet(f"{tmp_path}/events.parquet")
     got = {r["line_id"]: r["x2"] for r in maps.m_trail(spark, str(tmp_path)).collect()}
     assert got == {1: 5460, 2: 5461, 3: 16383}
+
+
+def test_lattice_source_is_met_with_orders(spark):
+    import __spark_entry__ as entry
+
+    got = entry.queries()["q_lattice_source"](spark, SF)
+    picked = spark.read.parquet(f"{SF}/orders.parquet").selectExpr("o_orderkey % 72 AS line_id").groupBy("line_id").count()
+    want = {r[0]: r[1] for r in picked.collect()}
+    assert {r["line_id"]: r["orders"] for r in got.collect()} == {r["line_id"]: want.get(r["line_id"], 0) for r in got.collect()}
+    assert sum(want.values()) >= got.agg({"orders": "sum"}).first()[0] > 0
