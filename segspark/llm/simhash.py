@@ -35,6 +35,8 @@ SEED = 42
 LOW = 0x5555555555555555
 SEGMENTS = 32
 LANES = 4
+#: Links that one task joins to components; more are rewritten in rounds first, and every round costs the driver plans, broadcasts and generated code.
+TASK_LINKS = 300_000
 
 
 def _votes(text: str | None, shingle: int, lanes: int) -> tuple[np.ndarray, int]:
@@ -160,7 +162,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     fps = stored(fingerprints(docs, id_col, text_col, shingle), "fps")
     classes = stored(fps.groupBy("fp").agg(F.min("id").alias("rep")), "classes")
     pairs = links(classes.where("rep is not null"), classes.count(), distance, blocks)
-    found = components(pairs, "a", "b")
+    found = components(pairs, "a", "b", small=TASK_LINKS)
     named = classes.join(found, F.col("rep") == F.col("node"), "left").select(F.col("fp").alias("cfp"), F.coalesce("component", "rep").alias("component"))
     return fps.join(named, F.col("fp") == F.col("cfp"), "left").select("id", "fp", "component")
 
@@ -226,7 +228,7 @@ def similar_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     names = [f"f{k}" for k in range(LANES)]
     fps = stored(wide_fingerprints(docs.where(F.col(id_col).isNotNull()), id_col, text_col, shingle), "wide")
     classes = stored(fps.groupBy(*names).agg(F.min("id").alias("rep")), "wide-classes")
-    found = components(similar_links(classes, classes.count(), similarity), "a", "b")
+    found = components(similar_links(classes, classes.count(), similarity), "a", "b", small=TASK_LINKS)
     named = classes.join(found, F.col("rep") == F.col("node"), "left").select(*names, F.coalesce("component", "rep").alias("component"))
     return fps.join(named, names).select("id", "component")
 

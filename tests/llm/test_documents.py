@@ -294,3 +294,17 @@ def test_log_weights_and_draw_equal_plain_counting(spark):
     kept = Q.keep_sampled(table, marks)
     assert kept.columns == table.columns and {r["doc_id"] for r in kept.collect()} == {r["id"] for r in got if r["kept"]}
     assert Q.resample(docs(spark, []), marks).count() == 0
+
+
+def test_few_links_take_one_round(spark, monkeypatch):
+    """A long chain of links: no rewriting round, whose plans and broadcasts stay on the driver, and the components of the rounds."""
+    from segspark.plans import graph
+
+    edges = spark.createDataFrame([(i, i + 1) for i in range(40) if i % 10 != 9] + [(7, 7)], "a long, b long")
+    want = {tuple(r) for r in graph.components(edges, "a", "b").collect()}
+    written = []
+    plain = graph.stored
+    monkeypatch.setattr(graph, "stored", lambda df, tag: written.append(tag) or plain(df, tag))
+    assert {tuple(r) for r in graph.components(edges, "a", "b", small=S.TASK_LINKS).collect()} == want
+    assert len(written) == 1
+    assert {tuple(r) for r in graph.components(edges, "a", "b", small=35).collect()} == want
