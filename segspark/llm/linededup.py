@@ -109,22 +109,27 @@ def banded_distance(longer: Column, shorter: Column, threshold: int) -> Column:
     return F.aggregate(F.sequence(F.lit(0), F.size(shorter) - 1), first, step, read)
 
 
-def edit_links(lines: DataFrame, threshold: int) -> DataFrame:
-    """Pairs (a, b) of hashes of lines within ``threshold`` edits. ``lines``: (h, line), each line once."""
+def key_pairs(lines: DataFrame, threshold: int) -> DataFrame:
+    """Pairs (a, b) of hashes, a < b, of ``lines`` (h, line, parity) that share a key and whose words differ little enough in parity."""
     sized = lines.withColumn("size", F.char_length("line"))
     own, sought = index_keys(threshold), probe_keys(threshold)
-    sized = sized.select("h", "line", "size", word_parity(F.col("line")).alias("parity"))
-    left = sized.select("h", "parity", F.explode(F.array(*own)).alias("key")).select("key", F.col("h").alias("a"), F.col("parity").alias("pa"))
-    # The first keys are the line's own segments, which meet each pair of lines from both sides.
-    right = sized.select("h", "parity", F.posexplode(F.array(*own, *sought)).alias("at", "key")).select(F.col("key").alias("key_b"), (F.col("at") >= len(own)).alias("probe"), F.col("h").alias("b"), F.col("parity").alias("pb"))
-    met = left.join(
-        right,
-        (F.col("key") == F.col("key_b"))
-        & (F.col("a") != F.col("b"))
-        & (F.col("probe") | (F.col("a") < F.col("b")))
+    # Both sides of the join are one exchange; for that ``parity`` has to be a column (variables of functions get new names on each side) and the key keeps its name. The first keys are the line's own segments; two probes say nothing of each other.
+    keyed = sized.select("h", "parity", F.posexplode(F.array(*own, *sought)).alias("at", "key")).select("key", "h", "parity", (F.col("at") >= len(own)).alias("probe"))
+    left = keyed.select("key", F.col("h").alias("a"), F.col("parity").alias("pa"), F.col("probe").alias("probe_a"))
+    right = keyed.select("key", F.col("h").alias("b"), F.col("parity").alias("pb"), F.col("probe").alias("probe_b"))
+    met = left.alias("l").join(
+        right.alias("r"),
+        (F.col("l.key") == F.col("r.key"))
+        & (F.col("a") < F.col("b"))
+        & ~(F.col("probe_a") & F.col("probe_b"))
         & (F.bit_count(F.col("pa").bitwiseXOR(F.col("pb"))) <= 3 * threshold),
     )
-    pairs = stored(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "candidates")
+    return met.select("a", "b").distinct()
+
+
+def edit_links(lines: DataFrame, threshold: int) -> DataFrame:
+    """Pairs (a, b) of hashes of lines within ``threshold`` edits. ``lines``: (h, line, parity), each line once."""
+    pairs = stored(key_pairs(lines, threshold), "candidates")
     wanted = pairs.select(F.col("a").alias("h")).union(pairs.select(F.col("b").alias("h"))).distinct()
     if pairs.count() <= BROADCAST_ROWS:
         wanted = F.broadcast(wanted)
@@ -142,8 +147,8 @@ def line_classes(docs: DataFrame, threshold: int = THRESHOLD, min_chars: int = M
         raise ValueError("threshold is 0 or more, min_chars at least twice threshold + 1, shortest 1 or more")
     occ = occurrences(docs, shortest, id_col, text_col)
     per = occ.groupBy("line").agg(F.min(_place()).alias("place"), F.count("*").alias("n")).select(F.xxhash64("line").alias("h"), "line", "place", "n")
-    per = stored(per, "lines")
-    links = stored(edit_links(per.where(F.char_length("line") >= min_chars).select("h", "line"), threshold), "links")
+    per = stored(per.withColumn("parity", F.when(F.char_length("line") >= min_chars, word_parity(F.col("line")))), "lines")
+    links = stored(edit_links(per.where(F.char_length("line") >= min_chars).select("h", "line", "parity"), threshold), "links")
     degree = links.select(F.col("a").alias("h")).unionAll(links.select(F.col("b").alias("h"))).groupBy("h").agg(F.count("*").alias("links"))
     classes = components(links, "a", "b").select(F.col("node").alias("h"), "component").join(degree, "h").join(per.select("h", "place"), "h")
     first = classes.groupBy("component").agg(F.min("place").alias("keep"), F.min_by("h", "place").alias("class_id"))

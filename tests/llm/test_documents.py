@@ -13,6 +13,7 @@ from segspark.llm import packing as P
 from segspark.llm import quality as Q
 from segspark.llm import sharding as H
 from segspark.llm import simhash as S
+from segspark.plans import scratch
 
 SF = "/root/testdata/sf0.001"
 DOC = "doc_id long, text string, id string, mark long, h long"
@@ -308,3 +309,20 @@ def test_few_links_take_one_round(spark, monkeypatch):
     assert {tuple(r) for r in graph.components(edges, "a", "b", small=S.TASK_LINKS).collect()} == want
     assert len(written) == 1
     assert {tuple(r) for r in graph.components(edges, "a", "b", small=35).collect()} == want
+
+
+def test_keys_of_lines_are_made_once(spark):
+    """Both sides of the edit join read one exchange of keys, and equal sizes, one size less and swapped hashes all meet."""
+    base = "the quick brown fox jumps over it"
+    lines = [base, base + "s", base[1:], base.replace("fox", "fix"), base[:9] + base[10:], "another line of no likeness at all"]
+    table = spark.createDataFrame([(k * (-1) ** k, t) for k, t in enumerate(lines, 1)], "h long, line string").withColumn("parity", L.word_parity(F.col("line")))
+    table = scratch.stored(table, "lines")
+    got = {tuple(r) for r in L.edit_links(table, 1).collect()}
+    own = [(k * (-1) ** k, t) for k, t in enumerate(lines, 1)]
+    assert got == {(a, b) for a, s in own for b, t in own if a < b and distance(s, t) <= 1} and len(got) > 3
+    held = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    plan = L.key_pairs(table, 1)
+    plan.collect()
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", held)
+    assert "ReusedExchange" in plan._jdf.queryExecution().executedPlan().toString()
