@@ -9,8 +9,10 @@ whose cells are join keys. Pairs that meet in a cell are first tested by the Man
 
 ``keep_representatives`` works at a shingle similarity instead, where fingerprints differ in too many bits for an exact range join:
 fingerprints of 256 bits, cells of random one-bit segments whose number follows the rows, in each cell a link to one random
-member, and the same two distances as tests. A pair at the similarity asked for is missed with a chance of about
-one in ten, more similar ones far less often; rows and links grow in proportion to the documents, whatever the size of a group.
+member, and the same two distances as tests. Fingerprints estimate the similarity, so they miss about one pair in ten at the
+similarity asked for; rows and links grow in proportion to the documents, whatever the size of a group. The pairs that this leaves apart are
+found exactly (``missed_links``): texts of that similarity share one of the first shingles of each, in any order of all shingles, and
+shingles that meet texts of different groups there are few; such pairs are tested on their sets.
 
 Cases: a null text counts as empty; a text without words has fingerprint zero and links like any other; texts of any
 length are read whole; a row with a null id keeps its fingerprint and gets the component of its fingerprint's other rows
@@ -37,10 +39,16 @@ SEGMENTS = 32
 LANES = 4
 #: Links that one task joins to components; more are rewritten in rounds first, and every round costs the driver plans, broadcasts and generated code.
 TASK_LINKS = 300_000
+#: Texts under one shingle from which on it is put behind all others, and the number of such shingles at most; the pairs of what is left are all met.
+CROWD = 64
+SUNK = 500_000
+#: Classes, or shingles that meet several groups, are sent to every task up to this number, else shuffled.
+BROADCAST_ROWS = 300_000
 
 
-def _votes(text: str | None, shingle: int, lanes: int) -> tuple[np.ndarray, int]:
-    """Of every bit, how many shingles set it; and the number of shingles. The first 64 bits of a shingle are its hash, further ones a mix of it."""
+
+def _votes(text: str | None, shingle: int, lanes: int, seen: list | None = None) -> tuple[np.ndarray, int]:
+    """Of every bit, how many shingles set it; and the number of shingles. The first 64 bits of a shingle are its hash, further ones a mix of it; ``seen`` is given the hashes."""
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()
     n, counts = len(words), np.zeros(64 * lanes, np.int64)
     if not n:
@@ -54,6 +62,8 @@ def _votes(text: str | None, shingle: int, lanes: int) -> tuple[np.ndarray, int]
     for at in range(0, total, 1 << 14):
         raw = b"".join([one(joined[s:e], SEED) for s, e in zip(starts[at : at + (1 << 14)].tolist(), ends[at : at + (1 << 14)].tolist())])
         rows = np.frombuffer(raw, np.uint8).reshape(-1, 8)
+        if seen is not None:
+            seen.append(rows.view(">i8").ravel().astype(np.int64))
         if lanes > 1:
             own = rows.view(">u8").astype(np.uint64)
             rows = np.hstack([rows, *[_mixed(own, k).astype(">u8").view(np.uint8).reshape(-1, 8) for k in range(1, lanes)]])
@@ -178,20 +188,55 @@ def bits_apart(similarity: float, lanes: int = LANES) -> int:
     return round(64 * lanes * p + 1.5 * sqrt(64 * lanes * p * (1 - p)))
 
 
-def wide_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, lanes: int = LANES) -> DataFrame:
-    """(id, f0, f1, ...) of every row: 64 bits a lane."""
+def least_common(size: int, similarity: float) -> int:
+    """Shingles that a set of ``size`` shares at least with every set of this similarity to it."""
+    return ceil(similarity * size - 1e-9)
+
+
+def first_shingles(own: np.ndarray, similarity: float, sunk: np.ndarray | None = None) -> np.ndarray:
+    """Of a set (ascending) those of which every set of this similarity has one among its own first: all but as many as may differ. ``sunk`` ones (ascending) come last."""
+    if sunk is not None and len(sunk):
+        own = np.concatenate((own[~np.isin(own, sunk)], own[np.isin(own, sunk)]))
+    return own[: len(own) - least_common(len(own), similarity) + 1] if len(own) else own
+
+
+def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
+
+
+def _mark(text: str | None) -> int:
+    """A hash of the words; texts of equal marks count as copies only if their fingerprints are equal, too."""
+    return int.from_bytes(xxhash.xxh64_digest(b" ".join((text or "").encode("utf-8", "surrogatepass").lower().split()), SEED + 1), "big", signed=True)
+
+
+def _set(text: str | None, shingle: int) -> np.ndarray:
+    seen: list = []
+    _votes(text, shingle, 1, seen)
+    return np.unique(np.concatenate(seen)) if seen else np.zeros(0, np.int64)
+
+
+def wide_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, lanes: int = LANES, similarity: float = 0.8) -> DataFrame:
+    """(id, mark, n, first, f0, f1, ...) of every row: a hash of its words, the size of its set of shingles, the first of these, and 64 bits a lane."""
     names = [f"f{k}" for k in range(lanes)]
 
     def run(batches):
         for batch in batches:
-            texts, fps = batch.column(1), []
+            texts, fps, marks, sizes, first = batch.column(1), [], [], [], []
             for i in range(len(texts)):
-                counts, total = _votes(texts[i].as_py(), shingle, lanes)
+                text, seen = texts[i].as_py(), []
+                counts, total = _votes(text, shingle, lanes, seen)
                 fps.append(np.packbits(counts * 2 > total).view(">i8").astype(np.int64))
+                own = np.unique(np.concatenate(seen)) if seen else np.zeros(0, np.int64)
+                marks.append(_mark(text))
+                sizes.append(len(own))
+                first.append(first_shingles(own, similarity))
             cols = np.array(fps, np.int64).reshape(-1, lanes)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(np.ascontiguousarray(cols[:, k])) for k in range(lanes)]], ["id", *names])
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), pa.array(marks, pa.int64()), pa.array(sizes, pa.int64()), pa.array(first, pa.list_(pa.int64())), *[pa.array(np.ascontiguousarray(cols[:, k])) for k in range(lanes)]],
+                ["id", "mark", "n", "first", *names],
+            )
 
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "id long, " + ", ".join(f"{n} long" for n in names))
+    return _texts(docs, id_col, text_col).mapInArrow(run, "id long, mark long, n long, first array<long>, " + ", ".join(f"{n} long" for n in names))
 
 
 def similar_links(classes: DataFrame, rows: int, similarity: float = 0.8, lanes: int = LANES, miss: float = 0.05, seed: int = SEED) -> DataFrame:
@@ -221,16 +266,96 @@ def similar_links(classes: DataFrame, rows: int, similarity: float = 0.8, lanes:
     return met.where(lower <= most).where(exact <= most).select("a", "b")
 
 
+def _sent(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
+    return F.broadcast(df) if df.count() <= limit else df
+
+
+def _sets(docs: DataFrame, rows: DataFrame, shingle: int, id_col: str, text_col: str) -> DataFrame:
+    """(rep, mark, own): the sets of the texts that ``rows`` (rep, mark) name, made again."""
+    texts = _texts(docs.where(F.col(id_col).isNotNull()), id_col, text_col).join(_sent(rows.select(F.col("rep").alias("id")).distinct()), "id", "left_semi")
+
+    def run(batches):
+        for batch in batches:
+            held = [batch.column(1)[i].as_py() for i in range(batch.num_rows)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_mark(t) for t in held], pa.int64()), pa.array([_set(t, shingle) for t in held], pa.list_(pa.int64()))], ["rep", "mark", "own"])
+
+    return stored(texts.mapInArrow(run, "rep long, mark long, own array<long>"), "sets").dropDuplicates(["rep", "mark"])
+
+
+def _crowded(counts: DataFrame, crowd: int) -> np.ndarray:
+    return np.unique(counts.where(F.col("texts") > crowd).orderBy(F.desc("texts"), "s").limit(SUNK).select("s").toArrow().column(0).to_numpy())
+
+
+def missed_links(docs: DataFrame, fps: DataFrame, classes: DataFrame, shingle: int, similarity: float, id_col: str = "doc_id", text_col: str = "text", crowd: int = CROWD) -> DataFrame:
+    """Pairs (u, v) of components that hold texts whose sets of shingles are similar by ``similarity`` or more: all of them. ``fps``: (id, mark, n, first); ``classes``: (rep, mark, component).
+
+    Two such sets share a shingle among the first of each, and under all shared ones so many that what is left of either can make up for the rest.
+    Shingles under which only one component meets say nothing. Shingles that crowd texts of several components are put behind all others,
+    and the first shingles of these texts are chosen anew: any order that all texts share finds the same pairs.
+    """
+    spark = docs.sparkSession
+    firsts = fps.select(F.col("id").alias("rep"), "mark", "n", "first").join(_sent(classes.select("rep", "mark", "component")), ["rep", "mark"])
+    rows = firsts.select("rep", "mark", "n", "component", F.explode("first").alias("s"))
+    met = stored(rows.groupBy("s").agg(F.count("*").alias("texts"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("s", "texts"), "meeting")
+    live, thick = met.select("s"), _crowded(met, crowd)
+    if len(thick):
+
+        def under(some: np.ndarray) -> DataFrame:
+            gone = F.broadcast(spark.createDataFrame(pa.table({"s": pa.array(some, pa.int64())})))
+            return stored(rows.join(gone, "s").select("rep", "mark").distinct(), "crowded")
+
+        def of(some: DataFrame) -> DataFrame:
+            return _sets(docs, some, shingle, id_col, text_col).join(_sent(some), ["rep", "mark"], "left_semi")
+
+        first = under(thick)
+        sets = of(first)
+        # What crowds these texts does so all along: counted on their whole sets, it is found at once.
+        # All texts that have one of these among their first need the new order.
+        sunk = np.union1d(thick, _crowded(sets.select(F.explode("own").alias("s")).groupBy("s").agg(F.count("*").alias("texts")), crowd))
+        there = under(sunk)
+        sets = sets.unionByName(of(there.join(_sent(first), ["rep", "mark"], "left_anti")))
+
+        def run(batches):
+            for batch in batches:
+                made = [first_shingles(np.array(x, np.int64), similarity, sunk) for x in batch.column(2).to_pylist()]
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(list(map(len, batch.column(2))), pa.int64()), pa.array(made, pa.list_(pa.int64()))], ["rep", "mark", "n", "first"])
+
+        again = stored(sets.mapInArrow(run, "rep long, mark long, n long, first array<long>"), "first-again")
+        own = again.join(_sent(classes.select("rep", "mark", "component")), ["rep", "mark"]).select("rep", "mark", "n", "component", F.explode("first").alias("s"))
+        live = stored(live.union(again.select(F.explode("first"))).distinct(), "live")
+        rows = rows.join(_sent(there), ["rep", "mark"], "left_anti").unionByName(own)
+    rows = stored(rows.join(_sent(live), "s"), "shingle-rows")
+    left = rows.select("s", F.col("rep").alias("a"), F.col("mark").alias("ma"), F.col("n").alias("na"), F.col("component").alias("ca"))
+    right = rows.select("s", F.col("rep").alias("b"), F.col("mark").alias("mb"), F.col("n").alias("nb"), F.col("component").alias("cb"))
+    apart = (F.col("ca") < F.col("cb")) & (F.least("na", "nb") >= similarity * F.greatest("na", "nb") - 1e-6)
+    pairs = left.alias("l").join(right.alias("r"), (F.col("l.s") == F.col("r.s")) & apart).groupBy("a", "ma", "na", "ca", "b", "mb", "nb", "cb").agg(F.count("*").alias("shared"))
+    rest = F.ceil(similarity * F.greatest("na", "nb") - 1e-9) - 1
+    pairs = stored(pairs.where(F.col("shared") + rest >= similarity / (1 + similarity) * (F.col("na") + F.col("nb")) - 1e-6), "shingle-pairs")
+    named = pairs.select(F.col("a").alias("rep"), F.col("ma").alias("mark")).union(pairs.select(F.col("b"), F.col("mb"))).distinct()
+    sets = _sets(docs, named, shingle, id_col, text_col)
+    both = pairs.join(sets.select(F.col("rep").alias("a"), F.col("mark").alias("ma"), F.col("own").alias("sa")), ["a", "ma"]).join(sets.select(F.col("rep").alias("b"), F.col("mark").alias("mb"), F.col("own").alias("sb")), ["b", "mb"])
+    shared = F.size(F.array_intersect("sa", "sb"))
+    return both.where(shared >= similarity * (F.size("sa") + F.size("sb") - shared) - 1e-9).select(F.col("ca").alias("u"), F.col("cb").alias("v")).distinct()
+
+
 def similar_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """(id, component) of every row whose group of similar texts has more than one id; ``component`` is the smallest id of the group."""
+    """(id, component) of every row with an id; ``component`` is the smallest id of its group of similar texts.
+
+    Groups hold every pair of texts whose sets of shingles are similar by ``similarity`` or more, and pairs that fingerprints take for such.
+    """
     if shingle < 1 or not 0 < similarity < 1:
         raise ValueError("shingle has to be 1 or more, similarity between 0 and 1")
     names = [f"f{k}" for k in range(LANES)]
-    fps = stored(wide_fingerprints(docs.where(F.col(id_col).isNotNull()), id_col, text_col, shingle), "wide")
-    classes = stored(fps.groupBy(*names).agg(F.min("id").alias("rep")), "wide-classes")
-    found = components(similar_links(classes, classes.count(), similarity), "a", "b", small=TASK_LINKS)
-    named = classes.join(found, F.col("rep") == F.col("node"), "left").select(*names, F.coalesce("component", "rep").alias("component"))
-    return fps.join(named, names).select("id", "component")
+    fps = stored(wide_fingerprints(docs.where(F.col(id_col).isNotNull()), id_col, text_col, shingle, similarity=similarity), "wide")
+    classes = stored(fps.groupBy("mark", *names).agg(F.min("id").alias("rep")), "wide-classes")
+    plain = classes.groupBy(*names).agg(F.min("rep").alias("rep"))
+    found = stored(components(similar_links(plain, plain.count(), similarity), "a", "b", small=TASK_LINKS), "fingerprint-groups")
+    least = plain.join(found, F.col("rep") == F.col("node"), "left").select(*names, F.coalesce("component", "rep").alias("component"))
+    grouped = stored(classes.join(least, names).select("rep", "mark", "component", *names), "grouped")
+    more = missed_links(docs, fps, grouped, shingle, similarity, id_col, text_col)
+    joined = components(more, "u", "v", small=TASK_LINKS).select(F.col("node").alias("component"), F.col("component").alias("whole"))
+    named = grouped.select("mark", *names, "component").join(joined, "component", "left").select("mark", *names, F.coalesce("whole", "component").alias("component"))
+    return fps.select("id", "mark", *names).join(named, ["mark", *names]).select("id", "component")
 
 
 def keep_representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:

@@ -326,3 +326,53 @@ def test_keys_of_lines_are_made_once(spark):
     plan.collect()
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", held)
     assert "ReusedExchange" in plan._jdf.queryExecution().executedPlan().toString()
+
+
+def five_words(text):
+    w = text.split()
+    return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))}
+
+
+def test_similar_documents_lose_no_pair(spark):
+    """Pairs just at and above the similarity, of which fingerprints alone miss some, and pairs just below it that only share shingles."""
+    rng = random.Random(7)
+    words = ["w%d" % i for i in range(4000)]
+    texts = []
+    for g in range(500):
+        base = [rng.choice(words) for _ in range(48)]
+        own = base[: 48 - 4 - g % 2] + [rng.choice(words) for _ in range(4 + g % 2)]  # 40 or 39 of 48 or 49 shingles
+        texts += [" ".join(base), " ".join(own)]
+    sets = [five_words(t) for t in texts]
+    similar = [g for g in range(500) if len(sets[2 * g] & sets[2 * g + 1]) >= 0.8 * len(sets[2 * g] | sets[2 * g + 1])]
+    got = {r["id"]: r["component"] for r in S.similar_documents(docs(spark, enumerate(texts))).collect()}
+    assert len(similar) == 250 and all(got[2 * g + 1] == 2 * g for g in similar)
+    assert all(c // 2 == i // 2 for i, c in got.items())
+
+
+@pytest.mark.parametrize("crowd", [1, 64])
+def test_missed_links_equal_brute_force(spark, crowd):
+    """Without any link of fingerprints: every pair at 0.8 or more, also where a long passage stands in all texts; repeated ids, short and empty texts."""
+    rng = random.Random(8)
+    common = ["c%d" % i for i in range(40)]
+    rows = []
+    for g in range(30):
+        base = common + ["g%d_%d" % (g, i) for i in range(rng.randint(0, 30))]
+        for _ in range(3):
+            own = list(base)
+            for _ in range(rng.randint(0, 1)):
+                own[rng.randrange(len(own))] = "x%d" % rng.randrange(9)
+            rows.append((len(rows), " ".join(own)))
+    rows += [(90, "one two"), (91, "One  TWO"), (92, ""), (93, None), (90, "a b c d e f"), (94, "a b c d e g")]
+    table = docs(spark, rows)
+    fps = S.wide_fingerprints(table)
+    classes = fps.groupBy("mark").agg(F.min("id").alias("rep")).withColumn("component", F.col("rep"))
+    got = {tuple(r) for r in S.missed_links(table, fps, classes, 5, 0.8, crowd=crowd).collect()}
+    least, want = {}, set()
+    for i, t in rows:
+        least.setdefault(" ".join((t or "").lower().split()), i)
+    for s, i in least.items():
+        for t, j in least.items():
+            a, b = five_words(s), five_words(t)
+            if s and t and i < j and len(a & b) >= 0.8 * len(a | b):
+                want.add((i, j))
+    assert got == want and len(want) > 30
