@@ -317,12 +317,16 @@ def missed_links(docs: DataFrame, fps: DataFrame, classes: DataFrame, shingle: i
 
         def run(batches):
             for batch in batches:
-                made = [first_shingles(np.array(x, np.int64), similarity, sunk) for x in batch.column(2).to_pylist()]
-                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(list(map(len, batch.column(2))), pa.int64()), pa.array(made, pa.list_(pa.int64()))], ["rep", "mark", "n", "first"])
-
-        again = stored(sets.mapInArrow(run, "rep long, mark long, n long, first array<long>"), "first-again")
+                held = [np.array(x, np.int64) for x in batch.column(2).to_pylist()]
+                made = [first_shingles(x, similarity, sunk) for x in held]
+                added = [np.setdiff1d(y, first_shingles(x, similarity)) for x, y in zip(held, made)]
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column(0), batch.column(1), pa.array(list(map(len, held)), pa.int64()), *[pa.array(x, pa.list_(pa.int64())) for x in (made, added)]], ["rep", "mark", "n", "first", "added"]
+                )
+
+        again = stored(sets.mapInArrow(run, "rep long, mark long, n long, first array<long>, added array<long>"), "first-again")
         own = again.join(_sent(classes.select("rep", "mark", "component")), ["rep", "mark"]).select("rep", "mark", "n", "component", F.explode("first").alias("s"))
-        live = stored(live.union(again.select(F.explode("first"))).distinct(), "live")
+        live = stored(live.union(again.select(F.explode("added"))).distinct(), "live")
         rows = rows.join(_sent(there), ["rep", "mark"], "left_anti").unionByName(own)
     rows = stored(rows.join(_sent(live), "s"), "shingle-rows")
     left = rows.select("s", F.col("rep").alias("a"), F.col("mark").alias("ma"), F.col("n").alias("na"), F.col("component").alias("ca"))
