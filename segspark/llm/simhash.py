@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, fresh, stored
+from .common import components, fresh, release, stored
 
 SEED = 42
 LOW = 0x5555555555555555
@@ -271,7 +271,7 @@ def _sent(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
 
 
 def _sets(docs: DataFrame, rows: DataFrame, shingle: int, id_col: str, text_col: str) -> DataFrame:
-    """(rep, mark, own): the sets of the texts that ``rows`` (rep, mark) name, made again."""
+    """(rep, mark, own): the sets of the texts that ``rows`` (rep, mark) name, made again, and written once."""
     texts = _texts(docs.where(F.col(id_col).isNotNull()), id_col, text_col).join(_sent(rows.select(F.col("rep").alias("id")).distinct()), "id", "left_semi")
 
     def run(batches):
@@ -279,7 +279,15 @@ def _sets(docs: DataFrame, rows: DataFrame, shingle: int, id_col: str, text_col:
             held = [batch.column(1)[i].as_py() for i in range(batch.num_rows)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_mark(t) for t in held], pa.int64()), pa.array([_set(t, shingle) for t in held], pa.list_(pa.int64()))], ["rep", "mark", "own"])
 
-    return stored(texts.mapInArrow(run, "rep long, mark long, own array<long>"), "sets").dropDuplicates(["rep", "mark"])
+    made = stored(texts.mapInArrow(run, "rep long, mark long, own array<long>"), "sets")
+    # Sets are large and ids seldom repeat: only the sets of repeated ones are shuffled.
+    again = stored(made.groupBy("rep", "mark").agg(F.count("*").alias("times")).where("times > 1").select("rep", "mark"), "sets-again")
+    if again.isEmpty():
+        return made
+    few = _sent(again)
+    once = stored(made.join(few, ["rep", "mark"], "left_anti").unionByName(made.join(few, ["rep", "mark"], "left_semi").dropDuplicates(["rep", "mark"])), "sets")
+    release(made)
+    return once
 
 
 def _crowded(counts: DataFrame, crowd: int) -> np.ndarray:
@@ -305,8 +313,10 @@ def missed_links(docs: DataFrame, fps: DataFrame, classes: DataFrame, shingle: i
             return stored(rows.join(gone, "s").select("rep", "mark").distinct(), "crowded")
 
         def of(some: DataFrame) -> DataFrame:
-            return _sets(docs, some, shingle, id_col, text_col).join(_sent(some), ["rep", "mark"], "left_semi")
+            held.append(_sets(docs, some, shingle, id_col, text_col))
+            return held[-1].join(_sent(some), ["rep", "mark"], "left_semi")
 
+        held: list[DataFrame] = []
         first = under(thick)
         sets = of(first)
         # What crowds these texts does so all along: counted on their whole sets, it is found at once.
@@ -317,14 +327,15 @@ def missed_links(docs: DataFrame, fps: DataFrame, classes: DataFrame, shingle: i
 
         def run(batches):
             for batch in batches:
-                held = [np.array(x, np.int64) for x in batch.column(2).to_pylist()]
-                made = [first_shingles(x, similarity, sunk) for x in held]
-                added = [np.setdiff1d(y, first_shingles(x, similarity)) for x, y in zip(held, made)]
+                whole = [np.array(x, np.int64) for x in batch.column(2).to_pylist()]
+                made = [first_shingles(x, similarity, sunk) for x in whole]
+                added = [np.setdiff1d(y, first_shingles(x, similarity)) for x, y in zip(whole, made)]
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0), batch.column(1), pa.array(list(map(len, held)), pa.int64()), *[pa.array(x, pa.list_(pa.int64())) for x in (made, added)]], ["rep", "mark", "n", "first", "added"]
+                    [batch.column(0), batch.column(1), pa.array(list(map(len, whole)), pa.int64()), *[pa.array(x, pa.list_(pa.int64())) for x in (made, added)]], ["rep", "mark", "n", "first", "added"]
                 )
 
         again = stored(sets.mapInArrow(run, "rep long, mark long, n long, first array<long>, added array<long>"), "first-again")
+        release(*held)
         own = again.join(_sent(classes.select("rep", "mark", "component")), ["rep", "mark"]).select("rep", "mark", "n", "component", F.explode("first").alias("s"))
         live = stored(live.union(again.select(F.explode("added"))).distinct(), "live")
         rows = rows.join(_sent(there), ["rep", "mark"], "left_anti").unionByName(own)

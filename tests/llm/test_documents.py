@@ -376,3 +376,13 @@ def test_missed_links_equal_brute_force(spark, crowd):
             if s and t and i < j and len(a & b) >= 0.8 * len(a | b):
                 want.add((i, j))
     assert got == want and len(want) > 30
+
+
+def test_sets_are_not_shuffled(spark):
+    rows = [(1, "a b c d e f"), (2, "g h i j k l"), (3, "m n o p q r")]
+    named = lambda rows: spark.createDataFrame([(i, S._mark(t)) for i, t in {(i, t.lower()) for i, t in rows}], "rep long, mark long")
+    once = S._sets(docs(spark, rows), named(rows), 5, "doc_id", "text")
+    assert "Exchange" not in once._jdf.queryExecution().executedPlan().toString() and once.count() == 3
+    rows += [(2, "G h i j k L"), (3, "other words under the same id")]
+    got = [(r["rep"], r["mark"], sorted(r["own"])) for r in S._sets(docs(spark, rows), named(rows), 5, "doc_id", "text").collect()]
+    assert sorted(got) == sorted((i, S._mark(t), sorted(S._set(t, 5).tolist())) for i, t in {(i, t.lower()) for i, t in rows})

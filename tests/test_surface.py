@@ -1,8 +1,10 @@
 """Validation, bucketed tables and scratch storage."""
 
 import os
+import time
 
 import pytest
+from pyspark.sql import functions as F
 
 from segspark.model import valid_lines
 from segspark.plans import catalog_surface as C
@@ -57,3 +59,18 @@ def test_lattice_source_is_met_with_orders(spark):
     want = {r[0]: r[1] for r in picked.collect()}
     assert {r["line_id"]: r["orders"] for r in got.collect()} == {r["line_id"]: want.get(r["line_id"], 0) for r in got.collect()}
     assert sum(want.values()) >= got.agg({"orders": "sum"}).first()[0] > 0
+
+
+def test_scratch_tables_leave_no_shuffle_files(spark):
+    files = lambda: sum(f.getName().startswith("shuffle_") for f in spark._jvm.scala.jdk.javaapi.CollectionConverters.asJava(spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()))
+    before = files()
+    kept = scratch.stored(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count(), "counted")
+    for _ in range(50):  # Spark deletes them beside the driver
+        if files() <= before:
+            break
+        time.sleep(0.1)
+    assert files() <= before and kept.count() == 7
+    path = kept.inputFiles()[0].removeprefix("file:").rpartition("/")[0]
+    mark = scratch.made()
+    scratch.release(kept)
+    assert not os.path.exists(path) and scratch.made() == mark
