@@ -10,6 +10,7 @@ from segspark.operators import quadtree as Q
 from segspark.operators import rplus as RP
 from segspark.operators import rtree as RT
 from segspark.plans.catalog import line_map
+from segspark.sources import maps as MP
 
 SF = "/root/testdata/sf0.001"
 SCHEMA = "line_id long, x1 long, y1 long, x2 long, y2 long"
@@ -136,3 +137,31 @@ def test_anti_join_beyond_the_limit_of_brute_force(spark, maps, monkeypatch):
     monkeypatch.setattr(J.brute_pairs, "__defaults__", (10,))
     monkeypatch.setattr(J.choose_strategy, "__defaults__", (10,))
     assert entry.queries()["q_join_anti_r10"](spark, SF).count() == maps[1].count() - 21
+
+
+@pytest.mark.parametrize("limit", [0, J.INDEX_LINES])
+def test_counts_are_made_with_the_pairs(maps, limit):
+    """Both ways of ``counted_join`` against brute force; over a large map, nothing but the map of the source is shuffled."""
+    rail, road = maps
+    rail = rail.withColumn("grp", F.col("line_id") % 3)
+    for r, inner in ((0, None), (50, 10)):
+        truth, close = pairs(J.brute_pairs(rail, road, r)), pairs(J.brute_pairs(rail, road, inner or 0))
+        made = J.counted_join(rail, road, r, inner=inner, unique=True, limit=limit)
+        want = {(t, g): (sum(x == t and s % 3 == g for s, x in truth), sum(x == t and s % 3 == g for s, x in close) if inner else 0) for t, g in {(t, s % 3) for s, t in truth}}
+        assert {(x["target_id"], x["grp"]): (x["n"], x["near"]) for x in made.collect()} == want
+        per = J.counted_join(rail, road, r, "source", limit=limit)
+        assert {(x["source_id"], x["n"]) for x in per.collect()} == {(s, sum(x == s for x, _ in truth)) for s, _ in truth}
+        if not limit:
+            assert "Exchange" not in made._jdf.queryExecution().executedPlan().toString()
+
+
+def test_target_ids_that_repeat_are_counted_once(maps):
+    rail, road = maps
+    made = J.counted_join(rail, road.union(road), 10, limit=0).collect()
+    truth = pairs(J.brute_pairs(rail, road, 10))
+    assert {(x["target_id"], x["n"]) for x in made} == {(t, 2 * sum(x == t for _, x in truth)) for _, t in truth} and len(made) == len({t for _, t in truth})
+
+
+def test_road_lines_are_shuffled_once(spark):
+    plan = MP.m_road(spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") == 1 and MP.road_ids_are_unique(spark, SF)
