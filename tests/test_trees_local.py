@@ -2,9 +2,11 @@
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from segspark.operators import local as L
 from segspark.operators import merging as M
 from segspark.operators import polygons as P
 from segspark.operators import rplus as RP
@@ -86,3 +88,34 @@ def test_composed_chains(spark):
     local = spark.createDataFrame([(1, 9, 7), (2, 5, 8), (3, 7, 7)], "line_id long, left_id long, right_id long")
     renames = spark.createDataFrame([(7, 5, 3), (5, 2, 1), (9, 7, 2), (8, 6, 0)], "old long, new long, depth int")
     assert {tuple(r) for r in M.compose(local, renames).collect()} == {(1, 2, 2), (2, 2, 6), (3, 2, 2)}
+
+
+def test_straddled_parts_equal_every_piece_at_every_cut(monkeypatch):
+    rng = np.random.default_rng(5)
+    for grid in (40, 16384):
+        seg = rng.integers(0, grid, (150, 4))
+        box = np.hstack((np.minimum(seg[:, :2], seg[:, 2:]), np.maximum(seg[:, :2], seg[:, 2:])))
+        for axis, at in ((1, grid // 3), (0, grid // 2)):  # pieces whose boxes were cut before
+            (i, a), (j, b) = L.part(seg, box, axis, at)
+            seg, box = np.concatenate((seg[i], seg[j])), np.concatenate((a, b))
+        for axis in (0, 1):
+            cuts = np.unique(box[:, axis])
+            want, clips = np.tile(np.array(L.NO_ENDS), (len(cuts), 1)), []
+            for k, at in enumerate(cuts):
+                rows = np.nonzero((box[:, axis] < at) & (box[:, axis + 2] > at))[0]
+                clips.append(len(rows))
+                if len(rows):
+                    a, b = L.cut_pieces(seg[rows], box[rows], axis, int(at))
+                    want[k] = [f(axis=0)[i] for x in (a, b) for i, f in enumerate((x.min, x.min, x.max, x.max))]
+            for pairs, widths in ((1 << 19, L.BLOCK_CUTS), (30, (9, 3)), (30, ())):
+                monkeypatch.setattr(L, "PAIRS", pairs)
+                ends, n = L.straddled(seg, box, axis, cuts, widths)
+                assert (ends == want).all() and n.tolist() == clips
+
+
+def test_pricing_meets_no_piece_with_a_cut_in_a_join(spark):
+    rows = RT.boxed(some_lines(spark, 200, 6, 9000)).withColumn("node", F.lit(1).cast("long"))
+    cuts = RP.candidates(rows, 0.4).select("node", "axis", "cut")
+    made = RP._straddling(rows, cuts)
+    assert "Join" not in made._jdf.queryExecution().analyzed().toString()
+    assert made.agg(F.max("clips")).first()[0] > 20
