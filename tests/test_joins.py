@@ -67,6 +67,20 @@ def test_trees_agree_and_are_valid(maps):
     assert pairs(J.tree_pairs(s, t, down, 10)) == truth
 
 
+def test_bottom_up_join_refuses_no_size(maps, monkeypatch):
+    rail, road = maps
+    s, t = RT.build_rtree(rail, 5), RT.build_rtree(road, 5)
+    p, q = RP.build_rplus(rail, 8, 0.3, "quantile"), RP.build_rplus(road, 8, 0.3, "quantile")
+    monkeypatch.setattr(J, "LEAVES_A_ROW", 2)
+    for r in (0, 10):
+        truth = [tuple(x) for x in sorted(J.brute_pairs(rail, road, r).collect())]
+        up = J.node_pairs_bottom_up(s, t, r, limit=1)
+        assert sorted(up.collect()) == sorted(J.node_pairs_bottom_up(s, t, r).collect())
+        assert [tuple(x) for x in sorted(J.tree_pairs(s, t, up, r).collect())] == truth == [tuple(x) for x in sorted(J.tree_pairs(s, t, up, r, broadcast=0).collect())]
+        up = J.node_pairs_bottom_up(p, q, r, limit=1)
+        assert [tuple(x) for x in sorted(J.tree_pairs(p, q, up, r).collect())] == truth
+
+
 def test_rplus_pieces_reconcile(spark, maps):
     rail, _ = maps
     vec = line_map(spark, SF, "vec")
