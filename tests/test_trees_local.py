@@ -42,6 +42,23 @@ def test_rtree_rounds_equal_local_finish(spark):
     assert groups(40) == groups(10**6)
 
 
+@pytest.mark.parametrize("metric", RT.METRICS)
+def test_a_round_finds_the_cheapest_split(spark, metric):
+    # Few coordinates, so that many rows begin at one and the cheapest split lies inside such a group.
+    rng = random.Random(9)
+    for grid, n in ((6, 90), (60, 90)):
+        lines = [(i, *[rng.randrange(grid) for _ in range(4)]) for i in range(n)]
+        m = spark.createDataFrame([x for x in lines if x[1:3] != x[3:5]], "line_id long, x1 long, y1 long, x2 long, y2 long")
+        rows = RT.boxed(m).withColumn("node", 1 + F.col("id") % 2)
+        held = rows.orderBy("id").toPandas()
+        want = {}
+        for node, own in held.groupby("node"):
+            high = L.rtree_split(own["id"].to_numpy(), own[RT.BOX].to_numpy(), 0.3, metric)
+            want |= dict(zip(own["id"], 2 * node + high))
+        made = RT._one_round(rows, 0.3, metric)
+        assert {r["id"]: r["node"] for r in made.collect()} == want
+
+
 def test_rplus_rounds_equal_local_finish(spark):
     m = some_lines(spark, 70, 2, 300)
     box = lambda t: {(r["line_id"], r["xlo"], r["ylo"], r["xhi"], r["yhi"], r["rx0"], r["ry0"], r["rx1"], r["ry1"]) for r in t.collect()}
