@@ -1,5 +1,6 @@
 """Trees built by rounds over the table equal those finished in one task; every R+-tree tiles the grid and loses no line."""
 
+import os
 import random
 
 import numpy as np
@@ -12,6 +13,7 @@ from segspark.operators import polygons as P
 from segspark.operators import rplus as RP
 from segspark.operators import rtree as RT
 from segspark.operators.quadtree import build_quadtree
+from segspark.plans.scratch import stored
 
 
 def some_lines(spark, n, seed, reach=600):
@@ -53,12 +55,22 @@ def test_a_round_finds_the_cheapest_split(spark, metric):
         held = rows.orderBy("id").toPandas()
         want = {}
         for node, own in held.groupby("node"):
-            high = L.rtree_split(own["id"].to_numpy(), own[RT.BOX].to_numpy(), 0.3, metric)
-            want |= dict(zip(own["id"], 2 * node + high))
+            want |= dict(zip(own["id"], L.rtree_paths(own["id"].to_numpy(), own[RT.BOX].to_numpy(), node, len(own) - 1, 0.3, metric)))
         made = RT._one_round(rows, 0.3, metric)
         assert {r["id"]: r["node"] for r in made.collect()} == want
 
 
+def test_rtree_build_keeps_no_round(spark, monkeypatch):
+    made = []
+    monkeypatch.setattr(RT, "stored", lambda df, tag: (made.append((tag, stored(df, tag))), made[-1][1])[1])
+    monkeypatch.setattr(RT.split_until_small, "__defaults__", (20, None))
+    m = some_lines(spark, 90, 8)
+    index = RT.build_rtree(m, 8)
+    left = {tag for tag, df in made if os.path.exists(df.scratch_path.removeprefix("file:"))}
+    assert "split1" in {tag for tag, _ in made} and not {x for x in left if x.startswith(("split", "boxed"))} - {"split0"} and "entries" in left
+    assert set(RT.rtree_faults(index, 8, 0.3).first().asDict().values()) == {0} and index.entries.count() == m.count()
+
+
 def test_rplus_rounds_equal_local_finish(spark):
     m = some_lines(spark, 70, 2, 300)
     box = lambda t: {(r["line_id"], r["xlo"], r["ylo"], r["xhi"], r["yhi"], r["rx0"], r["ry0"], r["rx1"], r["ry1"]) for r in t.collect()}
