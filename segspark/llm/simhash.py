@@ -47,23 +47,33 @@ BROADCAST_ROWS = 300_000
 
 
 
-def _votes(text: str | None, shingle: int, lanes: int, seen: list | None = None) -> tuple[np.ndarray, int]:
-    """Of every bit, how many shingles set it; and the number of shingles. The first 64 bits of a shingle are its hash, further ones a mix of it; ``seen`` is given the hashes."""
+def _hashes(text: str | None, shingle: int):
+    """The hashes of all shingles, a row of 8 bytes each, in portions."""
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    n, counts = len(words), np.zeros(64 * lanes, np.int64)
+    n = len(words)
     if not n:
-        return counts, 0
+        return
     joined = b" ".join(words)
     ends = np.cumsum(np.fromiter(map(len, words), np.int64, n) + 1) - 1
     starts = np.concatenate(([0], ends[:-1] + 1))[: max(1, n - shingle + 1)]
     ends = ends[min(shingle, n) - 1 :]
-    total = len(starts)
     one = xxhash.xxh64_digest
-    for at in range(0, total, 1 << 14):
+    for at in range(0, len(starts), 1 << 14):
         raw = b"".join([one(joined[s:e], SEED) for s, e in zip(starts[at : at + (1 << 14)].tolist(), ends[at : at + (1 << 14)].tolist())])
-        rows = np.frombuffer(raw, np.uint8).reshape(-1, 8)
+        yield np.frombuffer(raw, np.uint8).reshape(-1, 8)
+
+
+def _numbers(rows: np.ndarray) -> np.ndarray:
+    return rows.view(">i8").ravel().astype(np.int64)
+
+
+def _votes(text: str | None, shingle: int, lanes: int, seen: list | None = None) -> tuple[np.ndarray, int]:
+    """Of every bit, how many shingles set it; and the number of shingles. The first 64 bits of a shingle are its hash, further ones a mix of it; ``seen`` is given the hashes."""
+    counts, total = np.zeros(64 * lanes, np.int64), 0
+    for rows in _hashes(text, shingle):
+        total += len(rows)
         if seen is not None:
-            seen.append(rows.view(">i8").ravel().astype(np.int64))
+            seen.append(_numbers(rows))
         if lanes > 1:
             own = rows.view(">u8").astype(np.uint64)
             rows = np.hstack([rows, *[_mixed(own, k).astype(">u8").view(np.uint8).reshape(-1, 8) for k in range(1, lanes)]])
@@ -196,7 +206,9 @@ def least_common(size: int, similarity: float) -> int:
 def first_shingles(own: np.ndarray, similarity: float, sunk: np.ndarray | None = None) -> np.ndarray:
     """Of a set (ascending) those of which every set of this similarity has one among its own first: all but as many as may differ. ``sunk`` ones (ascending) come last."""
     if sunk is not None and len(sunk):
-        own = np.concatenate((own[~np.isin(own, sunk)], own[np.isin(own, sunk)]))
+        # Looked up one by one: the time of a set does not follow the number of sunk shingles, which grows with the table.
+        last = sunk[np.minimum(np.searchsorted(sunk, own), len(sunk) - 1)] == own
+        own = np.concatenate((own[~last], own[last]))
     return own[: len(own) - least_common(len(own), similarity) + 1] if len(own) else own
 
 
@@ -210,11 +222,15 @@ def _mark(text: str | None) -> int:
 
 
 def _set(text: str | None, shingle: int) -> np.ndarray:
-    seen: list = []
-    _votes(text, shingle, 1, seen)
+    seen = [_numbers(rows) for rows in _hashes(text, shingle)]
     return np.unique(np.concatenate(seen)) if seen else np.zeros(0, np.int64)
 
 
+def _lists(own: list[np.ndarray]) -> pa.Array:
+    ends = np.cumsum([0, *map(len, own)])
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int64), *own])))
+
+
 def wide_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, lanes: int = LANES, similarity: float = 0.8) -> DataFrame:
     """(id, mark, n, first, f0, f1, ...) of every row: a hash of its words, the size of its set of shingles, the first of these, and 64 bits a lane."""
     names = [f"f{k}" for k in range(lanes)]
@@ -232,7 +248,7 @@ def wide_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
                 first.append(first_shingles(own, similarity))
             cols = np.array(fps, np.int64).reshape(-1, lanes)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(marks, pa.int64()), pa.array(sizes, pa.int64()), pa.array(first, pa.list_(pa.int64())), *[pa.array(np.ascontiguousarray(cols[:, k])) for k in range(lanes)]],
+                [batch.column(0), pa.array(marks, pa.int64()), pa.array(sizes, pa.int64()), _lists(first), *[pa.array(np.ascontiguousarray(cols[:, k])) for k in range(lanes)]],
                 ["id", "mark", "n", "first", *names],
             )
 
@@ -277,7 +293,7 @@ def _sets(docs: DataFrame, rows: DataFrame, shingle: int, id_col: str, text_col:
     def run(batches):
         for batch in batches:
             held = [batch.column(1)[i].as_py() for i in range(batch.num_rows)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_mark(t) for t in held], pa.int64()), pa.array([_set(t, shingle) for t in held], pa.list_(pa.int64()))], ["rep", "mark", "own"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_mark(t) for t in held], pa.int64()), _lists([_set(t, shingle) for t in held])], ["rep", "mark", "own"])
 
     made = stored(texts.mapInArrow(run, "rep long, mark long, own array<long>"), "sets")
     # Sets are large and ids seldom repeat: only the sets of repeated ones are shuffled.
@@ -324,15 +340,16 @@ def missed_links(docs: DataFrame, fps: DataFrame, classes: DataFrame, shingle: i
         sunk = np.union1d(thick, _crowded(sets.select(F.explode("own").alias("s")).groupBy("s").agg(F.count("*").alias("texts")), crowd))
         there = under(sunk)
         sets = sets.unionByName(of(there.join(_sent(first), ["rep", "mark"], "left_anti")))
+        told = spark.sparkContext.broadcast(sunk)
 
         def run(batches):
             for batch in batches:
-                whole = [np.array(x, np.int64) for x in batch.column(2).to_pylist()]
-                made = [first_shingles(x, similarity, sunk) for x in whole]
-                added = [np.setdiff1d(y, first_shingles(x, similarity)) for x, y in zip(whole, made)]
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0), batch.column(1), pa.array(list(map(len, whole)), pa.int64()), *[pa.array(x, pa.list_(pa.int64())) for x in (made, added)]], ["rep", "mark", "n", "first", "added"]
-                )
+                ends, held = batch.column(2).offsets.to_numpy(), batch.column(2).values.to_numpy()
+                whole = [held[a:b] for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
+                made = [first_shingles(x, similarity, told.value) for x in whole]
+                # A set is ascending: what is not among its first without sunk ones is beyond the last of these.
+                added = [y[y > first_shingles(x, similarity)[-1]] if len(x) else y for x, y in zip(whole, made)]
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(list(map(len, whole)), pa.int64()), _lists(made), _lists(added)], ["rep", "mark", "n", "first", "added"])
 
         again = stored(sets.mapInArrow(run, "rep long, mark long, n long, first array<long>, added array<long>"), "first-again")
         release(*held)

@@ -1,6 +1,7 @@
 """Operators on documents against brute force, on small fixtures with nulls, empties, ties, repeats and clashing columns."""
 
 import random
+import time
 import zlib
 
 import numpy as np
@@ -386,3 +387,18 @@ def test_sets_are_not_shuffled(spark):
     rows += [(2, "G h i j k L"), (3, "other words under the same id")]
     got = [(r["rep"], r["mark"], sorted(r["own"])) for r in S._sets(docs(spark, rows), named(rows), 5, "doc_id", "text").collect()]
     assert sorted(got) == sorted((i, S._mark(t), sorted(S._set(t, 5).tolist())) for i, t in {(i, t.lower()) for i, t in rows})
+
+
+def test_time_of_a_set_does_not_follow_the_sunk_shingles():
+    rng = np.random.default_rng(3)
+    sunk = np.unique(rng.integers(-(2**62), 2**62, 1_000_000))
+    sets = [np.unique(np.concatenate((rng.integers(-(2**62), 2**62, 90), rng.choice(sunk, 30)))) for _ in range(40)]
+    began = time.process_time()
+    got = [S.first_shingles(x, 0.8, sunk) for x in sets]
+    assert time.process_time() - began < 2
+    for x, own in zip(sets, got):
+        last = set(sunk[np.searchsorted(sunk, x) % len(sunk)].tolist()) & set(x.tolist())
+        order = [s for s in x.tolist() if s not in last] + sorted(last)
+        assert own.tolist() == order[: len(x) - S.least_common(len(x), 0.8) + 1]
+    ends = np.array([-9, 4], np.int64)
+    assert S.first_shingles(np.array([-10, -9, 3, 4, 5]), 0.4, ends).tolist() == [-10, 3, 5, -9]
