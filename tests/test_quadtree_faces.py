@@ -1,12 +1,15 @@
 """Bucket quadtree shapes, edge cases, and faces by every method."""
 
+import time
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from segspark.operators import polygons as P
 from segspark.operators import quadtree as Q
-from segspark.operators.local import quad_counts
+from segspark.operators import local
+from segspark.operators.local import grid_counts, in_blocks, quad_counts
 from segspark.operators import rtree as RT
 from segspark.operators import scans as S
 from segspark.operators import winged as W
@@ -95,3 +98,34 @@ def test_blocks_are_counted_without_an_index(spark):
     seg = np.array([list(r)[1:5] for r in lines.select("line_id", "x1", "y1", "x2", "y2").collect()], np.int64)
     assert {(*r, r[3] > 4) for r in map(tuple, quad_counts(seg, 0, 0, 0, 4, 14, 8).tolist())} == want
     assert Q.block_stats(blocks, n).first().asDict() == Q.quad_stats(Q.build_quadtree(lines, 4)).first().asDict()
+
+
+def test_grids_count_what_lies_in_blocks(monkeypatch):
+    """Counts by runs of blocks equal the test of every line with every block, on borders, corners and beyond the grid; crowded blocks have the leaves that splitting finds."""
+    rng = np.random.default_rng(4)
+    near = rng.integers(0, 16, (150, 4)) * 1024 + rng.integers(-1, 2, (150, 4))
+    seg = np.concatenate((near, rng.integers(-300, 16700, (150, 4)), np.repeat(rng.integers(0, 16384, (30, 2)), 2, axis=0).reshape(30, 4), [[5, 5, 5, 5], [0, 2048, 9000, 2048], [4096, 0, 4096, 16384]]))
+    for k in (0, 4, 9):
+        seg[10 * k : 10 * k + 5, 2] = seg[10 * k : 10 * k + 5, 0]
+        seg[10 * k + 5 : 10 * k + 10, 3] = seg[10 * k + 5 : 10 * k + 10, 1]
+    for level, bx, by, steps in ((0, 0, 0, 4), (2, 1, 3, 3), (13, 4096, 2048, 1)):
+        got = grid_counts(seg, level, bx, by, steps)
+        for i, j in np.ndindex(got.shape):
+            assert got[i, j] == in_blocks(seg, level + steps, np.full(len(seg), (bx << steps) + i), np.full(len(seg), (by << steps) + j)).sum()
+    crowd = rng.integers(0, 128, (600, 4)) + 3 * 128
+    crowd = crowd[(crowd[:, :2] != crowd[:, 2:]).any(axis=1)]
+    made = []
+    for cells in (0, 64):
+        monkeypatch.setattr(local, "LINE_CELLS", cells)
+        made.append(sorted(map(tuple, quad_counts(crowd, 7, 3, 3, 5, 14, 300).tolist())))
+    assert made[0] == made[1] and len(made[0]) > 1000
+
+
+def test_crowded_blocks_are_not_split_one_by_one():
+    """Blocks that outgrow the limit of a pass were split one after the other, each by passes of its own."""
+    rng = np.random.default_rng(6)
+    at = rng.integers(0, 256, (12000, 2))
+    seg = np.hstack((at, np.clip(at + rng.integers(-100, 101, (12000, 2)), 0, 256)))
+    began = time.process_time()
+    made = quad_counts(seg, 6, 0, 0, 8, 14, 400_000)
+    assert time.process_time() - began < 2 and made[:, 3].sum() > 12000
