@@ -148,3 +148,24 @@ def test_pricing_meets_no_piece_with_a_cut_in_a_join(spark):
     made = RP._straddling(rows, cuts)
     assert "Join" not in made._jdf.queryExecution().analyzed().toString()
     assert made.agg(F.max("clips")).first()[0] > 20
+
+
+def test_growing_by_regions_equals_growing_with_pieces():
+    """The same levels and the same pieces in every leaf, whether pieces are carried along or cut afterwards."""
+    rng = np.random.default_rng(7)
+    seg = rng.integers(0, 16384, (300, 4))
+    box = np.hstack((np.minimum(seg[:, :2], seg[:, 2:]), np.maximum(seg[:, :2], seg[:, 2:])))
+    held = list(L.rplus_leaves(seg, box, (0, 0, 16384, 16384), 20, 0.4, 0.4, "quantile", 16))
+    made, height, downward = L.grow([{"ids": [i + 1], "region": tuple(r), "seg": seg[rows], "box": own, "line": rows} for i, (rows, own, r) in enumerate(held)], 4, 0.4)
+    ids, region, first, cuts = L.grow_regions(np.array([r for _, _, r in held], np.int64), 4, 0.4)
+    assert ids.shape[1] == height + 1 >= 3 and downward and len(region) == len(made)
+    groups = lambda leaves, k: {frozenset(x for x, i in leaves if i[k] == j) for j in {i[k] for _, i in leaves}}
+    for k in range(height + 1):
+        assert groups([(tuple(map(int, x["region"])), x["ids"]) for x in made], k) == groups(list(zip(map(tuple, region.tolist()), ids.tolist())), k)
+    want = {(*map(int, x["region"]), i, *b) for x in made for i, b in zip(x["line"].tolist(), x["box"].tolist())}
+    got = set()
+    for r, f, c in zip(region.tolist(), first.tolist(), cuts):
+        rows, own, _ = held[f]
+        b, left = L.cut_along(seg[rows], own, [c] * len(rows))
+        got |= {(*r, i, *x) for i, x in zip(rows[left].tolist(), b[left].tolist())}
+    assert got == want
